@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
-from . import decontam, packing, quality, tokencount
+from . import decontam, extract, packing, pii, quality, tokencount, toxicity
 
 QUERIES = {
     "op2_token_counts": tokencount.query,
     "op3_best_fit_packing": packing.query,
+    "op5_html_text": extract.query,
+    "op6_personal_data": pii.query,
+    "op7_toxicity": toxicity.query,
     "op9_quality_rules": quality.query,
     "op10_decontamination": decontam.query,
 }

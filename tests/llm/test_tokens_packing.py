@@ -63,7 +63,7 @@ def test_pieces_rebuild_the_library_ids(spark, corpus):
 
 def test_bounded_bins_close_the_fullest():
     p = packing.Packer(10, open_bins=2)
-    assert [p.place(6), p.place(7), p.place(5), p.place(3), p.place(4)] == [(0, 0), (1, 0), (2, 0), (2, 5), (0, 6)]
+    assert [p.place(6), p.place(7), p.place(5), p.place(3), p.place(4)] == [(0, 0), (1, 0), (2, 0), (0, 6), (2, 5)]
 
 
 def test_empty_table(spark):
