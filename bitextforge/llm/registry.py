@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontam, extract, packing, pii, quality, tokencount, toxicity
+from . import decontam, extract, packing, pii, quality, substring, tokencount, toxicity
 
 QUERIES = {
     "op2_token_counts": tokencount.query,
@@ -10,10 +10,12 @@ QUERIES = {
     "op5_html_text": extract.query,
     "op6_personal_data": pii.query,
     "op7_toxicity": toxicity.query,
+    "op8_repeated_passages": substring.query,
     "op9_quality_rules": quality.query,
     "op10_decontamination": decontam.query,
 }
 ORACLES = {
+    "op8_repeated_passages": substring.SQL,
     "op9_quality_rules": quality.SQL,
     "op10_decontamination": decontam.SQL,
 }
