@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import decontam, extract, packing, pii, quality, substring, tokencount, toxicity
+from . import decontam, extract, neardup, packing, pii, quality, substring, tokencount, toxicity
 
 QUERIES = {
+    "op1_near_duplicates": neardup.query,
     "op2_token_counts": tokencount.query,
     "op3_best_fit_packing": packing.query,
     "op5_html_text": extract.query,
@@ -15,6 +16,7 @@ QUERIES = {
     "op10_decontamination": decontam.query,
 }
 ORACLES = {
+    "op1_near_duplicates": neardup.SQL,
     "op8_repeated_passages": substring.SQL,
     "op9_quality_rules": quality.SQL,
     "op10_decontamination": decontam.SQL,
