@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import decontam, extract, neardup, packing, pii, quality, substring, tokencount, toxicity
+from . import decontam, extract, lm, neardup, packing, pii, quality, substring, tokencount, toxicity
 
 QUERIES = {
     "op1_near_duplicates": neardup.query,
     "op2_token_counts": tokencount.query,
     "op3_best_fit_packing": packing.query,
+    "op4_language_model": lm.query,
     "op5_html_text": extract.query,
     "op6_personal_data": pii.query,
     "op7_toxicity": toxicity.query,
