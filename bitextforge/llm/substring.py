@@ -27,7 +27,6 @@ from .common import arrow_batch, ddl, sha, table, texts, width
 from .hashing import Words, groups, sliding
 
 LENGTH = 35
-CHUNKS_PER_PARTITION = 3
 _U = np.uint64
 _TOP = _U(0xFFFFFFFFFFFFFFFF)
 ASKED = {"bucket": pa.int32(), "chunk": pa.int32(), "level": pa.int32(), "prints": pa.binary(), "marks": pa.binary()}
@@ -150,7 +149,7 @@ def _rows(docs: pa.Table) -> tuple[list, list[bytes]]:
 def repeats(docs: DataFrame, length: int = LENGTH, with_text: bool = False) -> DataFrame:
     """Per document: words, removed words, digest of the kept words; ``with_text`` adds the kept words themselves."""
     parts = width(docs.sparkSession)
-    chunks, buckets = parts * CHUNKS_PER_PARTITION, parts * CHUNKS_PER_PARTITION
+    chunks, buckets = 2 * parts, max(1, parts // 2)  # at most parts squared messages, fewer than fingerprints by far
     picked = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text"))
     dealt = picked.withColumn("chunk", F.pmod(F.xxhash64("doc_id", "text"), F.lit(chunks)).cast("int")).repartition(parts, "chunk")
 
