@@ -1,8 +1,9 @@
 """Near-duplicate classes by MinHash bands, odd-sketch estimates and confirmation on full shingle sets.
 
 Per document: the set of its distinct 5-word shingles, ``SAMPLES`` MinHash samples of it, band keys from
-runs of samples, and an odd sketch: every sample flips one bit of a bitmap, so the population count of
-the XOR of two sketches estimates their similarity precisely where it is high. Documents with equal sets
+runs of samples, and an odd sketch: each shingle of a sample (those of smallest hashes; all of a short
+text) flips one bit of a bitmap, so the population count of the XOR of two sketches gives the size of
+the symmetric difference, precisely where similarity is high. Documents with equal sets
 are one representative from the start. Within a band bucket every member is compared with the
 bucket's smallest id; what the sketch does not rule out is confirmed on the full sets, and confirmed
 links grow components. Buckets that still hold several components compare, block against block, the
@@ -29,28 +30,45 @@ from .hashing import groups, shingles
 
 WORDS, PERCENT = 5, 75
 BANDS, ROWS = 32, 4
-SAMPLES, BITS = BANDS * ROWS, 1024
+SAMPLES, BITS = BANDS * ROWS, 2048
 BLOCK = 2048
-#: Estimates below this similarity rule a pair out: six standard deviations under the least similarity.
-FLOOR = 0.50
+#: A sample for a sketch holds up to about this many shingles: all of them, or those of smallest hashes at a halved rate.
+FULL = 512
+#: Estimates below these similarities (all shingles folded, or a sample) rule a pair out: six standard deviations under the least similarity.
+FLOORS = (0.70, 0.63)
 _U = np.uint64
 _MULTIPLIERS = np.random.Generator(np.random.PCG64(77)).integers(1, 2**63, SAMPLES, dtype=np.uint64) * _U(2) + _U(1)
 
 SIGNED = {"doc_id": pa.int64(), "n_shingles": pa.int64(), "set_a": pa.int64(), "set_b": pa.int64(), "bands": pa.list_(pa.int64()), "sketch": pa.binary()}
 
 
+def level_of(size: np.ndarray) -> np.ndarray:
+    """How often the sampling rate is halved for a set of this size."""
+    return np.maximum(0, np.ceil(np.log2(np.maximum(size, 1) / FULL))).astype(np.int64)
+
+
 def signatures(sets: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
-    """MinHash samples (one row per non-empty set) and the odd sketches folded from them."""
+    """MinHash samples (one row per non-empty set) and two odd sketches each.
+
+    Shingles whose hash lies under the threshold of the set's level are folded: each flips one bit. The
+    second sketch is that of the next level, so sets of similar size always share a level.
+    """
     flat = np.concatenate(sets)
-    starts = np.concatenate([[0], np.cumsum([len(s) for s in sets])[:-1]])
+    sizes = np.array([len(s) for s in sets])
+    starts = np.concatenate([[0], np.cumsum(sizes)[:-1]])
     samples = np.empty((len(sets), SAMPLES), np.uint64)
     for k, m in enumerate(_MULTIPLIERS):
         samples[:, k] = np.minimum.reduceat(flat * m, starts)
-    mixed = (samples ^ (samples >> _U(29))) * _MULTIPLIERS[::-1][None, :]
-    bit = (mixed >> _U(40)) % _U(BITS)
-    sketch = np.zeros((len(sets), BITS), np.uint8)
-    np.bitwise_xor.at(sketch, (np.repeat(np.arange(len(sets)), SAMPLES), bit.ravel().astype(np.int64)), 1)
-    return samples, np.packbits(sketch, axis=1)
+    owner = np.repeat(np.arange(len(sets)), sizes)
+    draw = (flat * _MULTIPLIERS[0]) >> _U(11)
+    bit = ((flat * _MULTIPLIERS[1]) >> _U(53)).astype(np.int64)  # 11 bits
+    out = []
+    for more in (0, 1):
+        rate = (level_of(sizes) + more)[owner]
+        low = draw < (_U(1) << (_U(53) - rate.astype(np.uint64)))
+        flips = np.bincount(owner[low] * BITS + bit[low], minlength=len(sets) * BITS).reshape(len(sets), BITS)
+        out.append(np.packbits((flips & 1).astype(np.uint8), axis=1))
+    return samples, np.concatenate(out, axis=1)
 
 
 def band_keys(samples: np.ndarray) -> np.ndarray:
@@ -62,10 +80,20 @@ def band_keys(samples: np.ndarray) -> np.ndarray:
     return key.view(np.int64)
 
 
-def estimate(odd: np.ndarray) -> np.ndarray:
-    """Similarity from the number of differing sketch bits."""
-    share = np.minimum(1 - 2.0 * odd / BITS, 1.0)
-    return 1 + BITS / (4.0 * SAMPLES) * np.log(np.maximum(share, 1e-9))
+def estimate(odd: np.ndarray, sizes: np.ndarray, level: np.ndarray) -> np.ndarray:
+    """Similarity from the differing sketch bits (their number gives the symmetric difference) and the sets' summed sizes."""
+    apart = -BITS / 2 * np.log(np.maximum(1 - 2.0 * odd / BITS, 1e-9)) * 2.0**level
+    return (sizes - apart) / (sizes + apart)
+
+
+def similarity(bits: np.ndarray, size: np.ndarray, i: int, far: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Estimates of row i against rows ``far`` of two-level sketches, and the floor of each."""
+    own, other = level_of(size[i : i + 1])[0], level_of(size[far])
+    level = np.maximum(own, other)
+    half = bits.shape[1] // 2
+    pick = lambda rows, lv: np.where((level > lv)[:, None], rows[:, half:], rows[:, :half])
+    odd = np.bitwise_count(pick(bits[far], other) ^ pick(np.broadcast_to(bits[i], (len(far), bits.shape[1])), own)).sum(axis=1, dtype=np.int64)
+    return estimate(odd, size[far] + size[i], level), np.where(level > 0, FLOORS[1], FLOORS[0])
 
 
 def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -74,7 +102,7 @@ def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for lo, hi in groups(raw, 1 << 20):
             sets = shingles(raw[lo:hi], WORDS, ASCII_LOWER)
             full = [s for s in sets if len(s)]
-            keys, sketches = [], np.zeros((0, BITS // 8), np.uint8)
+            keys, sketches = [], np.zeros((0, BITS // 4), np.uint8)
             if full:
                 samples, sketches = signatures(full)
                 keys = band_keys(samples).tolist()
@@ -137,7 +165,7 @@ def _cross(t):
     ids = np.array(t.column("doc_id").to_pylist(), np.int64)
     comp = np.array(t.column("component").to_pylist(), np.int64)
     size = np.array(t.column("n_shingles").to_pylist(), np.int64)
-    bits = np.frombuffer(b"".join(t.column("sketch").to_pylist()), np.uint64).reshape(len(ids), BITS // 64)
+    bits = np.frombuffer(b"".join(t.column("sketch").to_pylist()), np.uint64).reshape(len(ids), BITS // 32)
     left, right = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
     a, b, s = [], [], []
     for i in left.tolist():
@@ -145,8 +173,8 @@ def _cross(t):
         far = far[100 * np.minimum(size[far], size[i]) >= PERCENT * np.maximum(size[far], size[i])]
         if not len(far):
             continue
-        est = estimate(np.bitwise_count(bits[far] ^ bits[i]).sum(axis=1, dtype=np.int64))
-        ok = est >= FLOOR
+        est, floor = similarity(bits, size, i, far)
+        ok = est >= floor
         a += [int(ids[i])] * int(ok.sum())
         b += ids[far[ok]].tolist()
         s += est[ok].tolist()
@@ -178,19 +206,21 @@ def link_components(signed: DataFrame, bodies_of) -> DataFrame:
     found = dealt.groupBy("band", "i", "j").applyInArrow(_cross, ddl(CROSSING))
     pairs = found.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"), "similar").groupBy("a", "b").agg(F.max("similar").alias("similar"))
     left_over = durable(pairs.join(stars.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")), ["a", "b"], "left_anti"), "crossing")
-    while True:
+    for best_only in (True, False):
         at = placed.select(F.col("doc_id").alias("a"), F.col("component").alias("ca"))
         bt = placed.select(F.col("doc_id").alias("b"), F.col("component").alias("cb"))
         crossing = left_over.join(at, "a", "left").join(bt, "b", "left").withColumn("ca", F.coalesce("ca", "a")).withColumn("cb", F.coalesce("cb", "b")).where("ca <> cb")
-        # Best estimates first: one pair for each end and opposite component, the rest only if it fails.
-        best = durable(crossing.groupBy("a", F.least("ca", "cb").alias("x"), F.greatest("ca", "cb").alias("y")).agg(F.max_by("b", F.struct("similar", "b")).alias("b")).select("a", "b").distinct(), "best")
-        if best.isEmpty():
-            return placed
-        won = durable(confirmed(best, bodies), "confirmed")
+        if best_only:  # one pair for each end and opposite component first; what they join need not be tested further
+            chosen = crossing.groupBy("a", F.least("ca", "cb").alias("x"), F.greatest("ca", "cb").alias("y")).agg(F.max_by("b", F.struct("similar", "b")).alias("b"))
+            now = durable(chosen.select("a", "b").distinct(), "best")
+        else:
+            now = crossing.select("a", "b")
+        won = durable(confirmed(now, bodies), "confirmed")
         if not won.isEmpty():
             links = durable(links.union(won), "confirmed")
             placed = durable(components(links), "components")
-        left_over = durable(crossing.select("a", "b", "similar").join(best, ["a", "b"], "left_anti"), "crossing")
+        left_over = left_over.join(now, ["a", "b"], "left_anti") if best_only else left_over
+    return placed
 
 
 CLASSES = ("doc_id", "n_shingles", "component_id", "kept")

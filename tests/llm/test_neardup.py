@@ -59,18 +59,22 @@ def test_small_blocks_give_the_same(spark, monkeypatch):
     assert [r.component_id for r in neardup.classes(docs(spark, texts)).orderBy("doc_id").collect()] == want
 
 
-def test_odd_sketch_estimates_high_similarity():
+@pytest.mark.parametrize("size", [40, 300, 700, 6000])
+def test_odd_sketch_estimates_high_similarity(size):
     rng = np.random.default_rng(5)
-    for share in (0.8, 0.9, 1.0):
+    for share in (0.75, 0.9, 1.0):
         errors = []
-        for _ in range(40):
-            x = rng.integers(1, 2**63, 600, dtype=np.uint64)
-            n = int(600 * (1 - share) / (1 + share))
-            y = np.concatenate([x[n:], rng.integers(1, 2**63, n, dtype=np.uint64)])
-            _, s = neardup.signatures([x, y])
-            odd = np.bitwise_count(s[0] ^ s[1]).sum()
-            errors.append(neardup.estimate(np.array([odd]))[0] - (600 - n) / (600 + n))
-        assert abs(np.mean(errors)) < 0.03 and np.max(np.abs(errors)) < 0.16
+        for _ in range(60):
+            x = rng.integers(1, 2**63, size, dtype=np.uint64)
+            n = int(size * (1 - share) / (1 + share))
+            cut = int(rng.integers(0, n + 1))  # sizes differ too
+            y = np.concatenate([x[n:], rng.integers(1, 2**63, n - cut, dtype=np.uint64)])
+            _, s = neardup.signatures([np.sort(x), np.sort(y)])
+            est, floor = neardup.similarity(s.view(np.uint64), np.array([len(x), len(y)]), 0, np.array([1]))
+            true = (size - n) / (size + n - cut)
+            errors.append(est[0] - true)
+            assert true < 0.75 or est[0] >= floor[0]
+        assert abs(np.mean(errors)) < 0.01 and np.max(np.abs(errors)) < (0.06 if size <= 512 else 0.09)
 
 
 def test_components_of_a_path_and_empty(spark):
