@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from . import q_clean
+from . import q_clean, q_models
 
 QUERIES: dict = {}
 ORACLES: dict = {}
-for _m in (q_clean,):
+for _m in (q_clean, q_models):
     QUERIES |= _m.QUERIES
     ORACLES |= _m.ORACLES
