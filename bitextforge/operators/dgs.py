@@ -105,7 +105,7 @@ def affix_split(vocab: DataFrame, prefixes: list[str], suffixes: list[str]) -> D
     tails = w.select("word", F.explode(F.expr(f"sequence(1, greatest(least(length(word), {far[1]}), 1))")).alias("k")).select("word", F.expr("right(word, k)").alias("suffix")).join(F.broadcast(tables[1]), "suffix")
     longest = lambda df, c: df.groupBy("word").agg(F.max_by(c, F.length(c)).alias(c))
     x = w.join(longest(heads.where("length(word) - length(prefix) >= 2"), "prefix"), "word", "left").withColumn("prefix", F.coalesce("prefix", F.lit("")))
-    x = x.join(longest(tails, "suffix"), "word", "left").withColumn("suffix", F.coalesce("suffix", F.lit("")))
+    x = x.join(longest(tails.where("length(word) - length(suffix) >= 2"), "suffix"), "word", "left").withColumn("suffix", F.coalesce("suffix", F.lit("")))
     x = x.withColumn("suffix", F.when(F.expr("length(word) - length(prefix) - length(suffix) >= 2"), F.col("suffix")).otherwise(""))
     core = F.expr("substring(word, length(prefix) + 1, length(word) - length(prefix) - length(suffix))")
     return x.select("word", F.filter(F.array("prefix", core, "suffix"), lambda m: m != "").alias("morphs"))

@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from . import q_clean, q_models
+from . import q_clean, q_models, q_morph, q_ops, q_work
 
 QUERIES: dict = {}
 ORACLES: dict = {}
-for _m in (q_clean, q_models):
+for _m in (q_clean, q_models, q_morph, q_ops, q_work):
     QUERIES |= _m.QUERIES
     ORACLES |= _m.ORACLES
