@@ -104,17 +104,34 @@ class Model:
         return corpus + forms + math.lgamma(n) - math.lgamma(k) - math.lgamma(n - k + 1) - math.lgamma(k + 1)
 
 
-def segment(vocab: DataFrame, model: Model, cap: int = DEFAULTS.morph_cap) -> DataFrame:
-    """(word, morphs) without a dictionary, by the model alone."""
+def segment(vocab: DataFrame, model: Model, cap: int = DEFAULTS.morph_cap, own: str | None = None) -> DataFrame:
+    """(word, morphs) without a dictionary, by the model alone.
+
+    In training, ``own`` names the weight with which a word itself stands in the lexicon: left out of its
+    own count, a word that nothing else supports pays for its entry and is split when parts are cheaper.
+    """
     shared = vocab.sparkSession.sparkContext.broadcast(model)
+    words = vocab.select("word", F.col(own).cast("double").alias("own") if own else F.lit(0.0).alias("own")).where("word <> ''")
+    words = words if own else words.distinct()
 
     def run(batches):
         m = shared.value
         costs = m.costs()
+
+        def split(w: str, weight: float) -> list[str]:
+            kept = costs.get(w)
+            if weight and kept is not None:
+                left = m.counts[w] - weight
+                costs[w] = -math.log(left / m.total) if left > 1e-9 else m.unknown(w)
+            out = viterbi(w, costs, m.unknown, cap)
+            if weight and kept is not None:
+                costs[w] = kept
+            return out
+
         for pdf in batches:
-            yield pd.DataFrame({"word": pdf["word"], "morphs": [viterbi(w, costs, m.unknown, cap) for w in pdf["word"]]})
+            yield pd.DataFrame({"word": pdf["word"], "morphs": [split(w, x) for w, x in zip(pdf["word"], pdf["own"])]})
 
-    return vocab.select("word").distinct().where("word <> ''").mapInPandas(run, "word string, morphs array<string>")
+    return words.mapInPandas(run, "word string, morphs array<string>")
 
 
 def train(vocab: DataFrame, annotated: DataFrame | None = None, alpha: float = DEFAULTS.mdl_alpha, beta: float = DEFAULTS.mdl_beta, count_mode: str = "log", epsilon: float = DEFAULTS.mdl_epsilon, rounds: int = DEFAULTS.mdl_rounds, algo: str = "viterbi_batch", cap: int = DEFAULTS.morph_cap) -> Model:
@@ -141,11 +158,11 @@ def train(vocab: DataFrame, annotated: DataFrame | None = None, alpha: float = D
         for i in range(2, min(len(r.word) - 1, 7)):
             counts[r.word[-i:]] += 0.01 * alpha
             counts[r.word[:i]] += 0.01 * alpha
-    counts = Counter({m: c for m, c in counts.items() if c >= 0.05 or m in fixed})
+    counts = Counter({m: c for m, c in counts.items() if c >= 0.015 * alpha or m in fixed})
     best = (math.inf, Model(dict(counts), chars))
     last = math.inf
     for _ in range(rounds):
-        split = segment(work, Model(dict(counts), chars), cap).join(work, "word")
+        split = segment(work.withColumn("own", F.col("w") * alpha), Model(dict(counts), chars), cap, "own").join(work, "word")
         new = split.select(F.explode("morphs").alias("m"), (F.col("w") * alpha).alias("w")).groupBy("m").agg(F.sum("w").alias("w"))
         counts = Counter(fixed)
         for r in new.toLocalIterator():

@@ -52,7 +52,7 @@ def write_partitioned(bt: DataFrame, path: str, by: tuple[str, ...] = ("src_lang
 def write_shards(bt: DataFrame, path: str, shards: int = 64, mode: str = "overwrite") -> DataFrame:
     """Tab-separated training shards in hash order and a manifest of their sizes, as JSON beside them; returns the manifest."""
     placed = bt.withColumn("shard", F.pmod(F.xxhash64("pair_id"), F.lit(shards)).cast("int")).select("shard", "pair_id", *(F.regexp_replace(c, r"[\t\r\n]", " ").alias(c) for c in ("src", "tgt")))
-    placed.repartition(shards, "shard").sortWithinPartitions("shard", "pair_id").write.mode(mode).partitionBy("shard").option("sep", "\t").option("quote", "").csv(f"{path}/data")
+    placed.repartition(shards, "shard").sortWithinPartitions("shard", "pair_id").write.mode(mode).partitionBy("shard").option("sep", "\t").option("quote", "").option("emptyValue", "").csv(f"{path}/data")
     manifest = placed.groupBy("shard").agg(F.count("*").alias("pairs"), F.sum(F.size(F.split("tgt", " "))).alias("tgt_tokens"))
     manifest.write.mode(mode).json(f"{path}/manifest")
     return bt.sparkSession.read.schema("shard int, pairs bigint, tgt_tokens bigint").json(f"{path}/manifest")
