@@ -32,6 +32,8 @@ WORDS, PERCENT = 5, 75
 BANDS, ROWS = 32, 4
 SAMPLES, BITS = BANDS * ROWS, 2048
 BLOCK = 2048
+#: Links that one task joins in memory (about 200 MB); beyond, the joining is distributed.
+ONE_TASK = 1_000_000
 #: A sample for a sketch holds up to about this many shingles: all of them, or those of smallest hashes at a halved rate.
 FULL = 512
 #: Estimates below these similarities (all shingles folded, or a sample) rule a pair out: six standard deviations under the least similarity.
@@ -138,9 +140,35 @@ def confirmed(pairs: DataFrame, bodies: DataFrame) -> DataFrame:
     return two.select("a", "b", "text_a", "text_b").mapInArrow(_confirm, ddl(PAIRS_OK))
 
 
-def components(links: DataFrame) -> DataFrame:
-    """(doc_id, component) of every linked id: alternating large-star and small-star steps until nothing moves."""
+JOINED = {"doc_id": pa.int64(), "component": pa.int64()}
+
+
+def _join_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Union-find over all edges of one task; the root of a component is its smallest id."""
+    root: dict[int, int] = {}
+
+    def find(x: int) -> int:
+        while (up := root.setdefault(x, x)) != x:
+            root[x] = x = root[up]
+        return x
+
+    for b in batches:
+        for u, v in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
+            lo, hi = sorted((find(u), find(v)))
+            root[hi] = lo
+    ids = list(root)
+    yield arrow_batch({"doc_id": ids, "component": [find(x) for x in ids]}, JOINED)
+
+
+def components(links: DataFrame, one_task: int = ONE_TASK) -> DataFrame:
+    """(doc_id, component) of every linked id.
+
+    Up to ``one_task`` counted links are joined in one task's memory; more take alternating large-star and
+    small-star steps until nothing moves.
+    """
     edges = durable(links.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct(), "links")
+    if edges.count() <= one_task:
+        return edges.coalesce(1).mapInArrow(_join_up, ddl(JOINED))
     before = None
     while True:
         both = edges.union(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
@@ -166,15 +194,20 @@ def _cross(t):
     comp = np.array(t.column("component").to_pylist(), np.int64)
     size = np.array(t.column("n_shingles").to_pylist(), np.int64)
     bits = np.frombuffer(b"".join(t.column("sketch").to_pylist()), np.uint64).reshape(len(ids), BITS // 32)
+    bands = np.array(t.column("bands").to_pylist(), np.int64)
+    outer = np.array(t.column("outer").to_pylist(), bool)
+    here = t.column("band")[0].as_py()
     left, right = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
     a, b, s = [], [], []
     for i in left.tolist():
-        far = right[comp[right] != comp[i]]
+        far = right[(comp[right] != comp[i]) & (~outer[right] | (ids[right] < ids[i]))]  # two outer ones meet once
         far = far[100 * np.minimum(size[far], size[i]) >= PERCENT * np.maximum(size[far], size[i])]
         if not len(far):
             continue
         est, floor = similarity(bits, size, i, far)
         ok = est >= floor
+        same = bands[far] == bands[i]
+        ok &= bands[far, same.argmax(axis=1)] == here  # a pair of several buckets belongs to its first
         a += [int(ids[i])] * int(ok.sum())
         b += ids[far[ok]].tolist()
         s += est[ok].tolist()
@@ -190,7 +223,7 @@ def link_components(signed: DataFrame, bodies_of) -> DataFrame:
     bodies = durable(bodies_of(shared.select("doc_id").distinct()), "bodies")
     links = durable(confirmed(stars, bodies), "confirmed")
     placed = durable(components(links), "components")
-    sketches = signed.select("doc_id", "n_shingles", "sketch").join(shared.select("doc_id").distinct(), "doc_id", "left_semi")
+    sketches = signed.select("doc_id", "n_shingles", "sketch", "bands").join(shared.select("doc_id").distinct(), "doc_id", "left_semi")
     known = sketches.join(placed, "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
     # Buckets that hold several components: what lies outside the head's component meets all the rest.
     inside = shared.join(known.select("doc_id", "component"), "doc_id")
@@ -200,9 +233,9 @@ def link_components(signed: DataFrame, bodies_of) -> DataFrame:
     if open_.isEmpty():
         return placed
     each = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
-    left = open_.where("outer").select("band", "doc_id", F.lit(0).alias("side"), F.col("block").alias("i"), each.alias("j"))
-    right = open_.select("band", "doc_id", F.lit(1).alias("side"), each.alias("i"), F.col("block").alias("j"))
-    dealt = left.union(right).join(known, "doc_id").select("band", "i", "j", "side", "doc_id", "component", "n_shingles", "sketch")
+    left = open_.where("outer").select("band", "doc_id", "outer", F.lit(0).alias("side"), F.col("block").alias("i"), each.alias("j"))
+    right = open_.select("band", "doc_id", "outer", F.lit(1).alias("side"), each.alias("i"), F.col("block").alias("j"))
+    dealt = left.union(right).join(known, "doc_id").select("band", "i", "j", "side", "outer", "doc_id", "component", "n_shingles", "sketch", "bands")
     found = dealt.groupBy("band", "i", "j").applyInArrow(_cross, ddl(CROSSING))
     pairs = found.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"), "similar").groupBy("a", "b").agg(F.max("similar").alias("similar"))
     left_over = durable(pairs.join(stars.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")), ["a", "b"], "left_anti"), "crossing")

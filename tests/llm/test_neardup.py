@@ -79,9 +79,10 @@ def test_odd_sketch_estimates_high_similarity(size):
 
 def test_components_of_a_path_and_empty(spark):
     path = spark.createDataFrame([(i, i + 1) for i in range(40)] + [(100, 101)], "a long, b long")
-    got = {r.doc_id: r.component for r in neardup.components(path).collect()}
-    assert got == {i: 0 for i in range(41)} | {100: 100, 101: 100}
-    assert neardup.components(path.limit(0)).count() == 0
+    for most in (10**6, 10):
+        got = {r.doc_id: r.component for r in neardup.components(path, most).collect()}
+        assert got == {i: 0 for i in range(41)} | {100: 100, 101: 100}
+    assert neardup.components(path.limit(0)).count() == 0 == neardup.components(path.limit(0), -1).count()
 
 
 def test_empty_and_keep_one(spark):
