@@ -35,10 +35,10 @@ _START, _END = _U(0x243F6A8885A308D3), _U(0x13198A2E03707344)
 _A, _B = _U(0xA0761D6478BD642F), _U(0xE7037ED1A0B428DB)
 
 ASKED = {"bucket": pa.int32(), "level": pa.int32(), "chunk": pa.int32(), "prints": pa.binary(), "rest": pa.binary(), "deleted": pa.binary()}
-ANSWERED = {"chunk": pa.int32(), "level": pa.int32(), "bucket": pa.int32(), "every": pa.binary(), "rest": pa.binary(), "numbers": pa.list_(pa.float64())}
+ANSWERED = {"chunk": pa.int32(), "level": pa.int32(), "bucket": pa.int32(), "counts": pa.binary(), "numbers": pa.list_(pa.float64())}
 CELLS = {"cell": pa.int64(), "n": pa.int64()}
 SCORES = {"doc_id": pa.int64(), "held_out": pa.bool_(), "n_tokens": pa.int64(), "n_known": pa.int64(), "train_tokens": pa.int64(), "base_score": pa.float64(), "score": pa.float64()}
-_DDL_ANSWERED = "chunk int, level int, bucket int, every binary, rest binary, numbers array<double>"
+_DDL_ANSWERED = "chunk int, level int, bucket int, counts binary, numbers array<double>"
 
 
 def roles(ids: list) -> tuple[np.ndarray, np.ndarray]:
@@ -60,7 +60,6 @@ class Part:
         word = np.ones(len(tokens), bool)
         word[ends] = False
         tokens[word], tokens[ends] = w.hash, _END
-        self.doc = np.repeat(np.arange(len(rows)), self.sizes)
         self.grams = [tokens]
         for k in range(2, order + 1):
             before = np.empty_like(tokens)
@@ -81,104 +80,142 @@ def _unpack(x: bytes, n: int) -> np.ndarray:
     return np.frombuffer(pa.decompress(x, decompressed_size=4 * n, codec="zstd", asbytes=True), "<u4").astype(np.int64)
 
 
+def ranked(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct values and, per entry, the place of its value among them."""
+    order = np.argsort(x)
+    y = x[order]
+    new = np.empty(len(x), bool)
+    new[:1] = True
+    np.not_equal(y[1:], y[:-1], out=new[1:])
+    at = np.empty(len(x), np.int64)
+    at[order] = np.cumsum(new) - 1
+    return y[new], at
+
+
 class Chunk:
-    def __init__(self, t: pa.Table, order: int, buckets: int):
-        self.ids, self.rows, self.order, self.buckets = [], [], order, buckets
+    """Texts of one chunk as one run of tokens: per order the distinct n-grams and each token's place among them."""
+
+    def __init__(self, t: pa.Table, order: int, buckets: int, deleted_only: bool = False):
+        self.ids, rows, self.buckets = [], [], buckets
         for b in t.to_batches():
             self.ids += b.column(b.schema.get_field_index("doc_id")).to_pylist()
-            self.rows += texts(b)
+            rows += texts(b)
         self.held, self.deleted = roles(self.ids)
-
-    def parts(self):
-        for a, b in groups(self.rows):
-            yield a, b, Part(self.rows[a:b], self.order)
-
-    def distinct(self) -> list[np.ndarray]:
-        """Sorted distinct n-grams of each order, of all the chunk's texts."""
-        found: list[list[np.ndarray]] = [[] for _ in range(self.order)]
-        for _, _, p in self.parts():
-            for k, g in enumerate(p.grams):
-                found[k].append(np.unique(g))
-        return [np.unique(np.concatenate(f)) if f else np.zeros(0, np.uint64) for f in found]
-
-    def ask(self, chunk: int) -> pa.Table:
-        grams = self.distinct()
-        counts = [np.zeros((2, len(g)), np.int64) for g in grams]
-        for a, b, p in self.parts():
-            role = np.where(self.held[a:b], 2, np.where(self.deleted[a:b], 1, 0))[p.doc]
-            for k, g in enumerate(p.grams):
-                at = np.searchsorted(grams[k], g)
-                for r in (0, 1):
-                    counts[k][r] += np.bincount(at[role == r], minlength=len(grams[k]))
+        if deleted_only:
+            rows = [r for r, d in zip(rows, self.deleted) if d]
+            self.ids = [i for i, d in zip(self.ids, self.deleted) if d]
+        parts = [Part(rows[a:b], order) for a, b in groups(rows)]
+        none = np.zeros(0, np.int64)
+        self.sizes = np.concatenate([p.sizes for p in parts]) if parts else none
+        self.starts = np.cumsum(self.sizes) - self.sizes
+        self.distinct, self.at = [], []
+        for k in range(order):
+            d, a = ranked(np.concatenate([p.grams[k] for p in parts]) if parts else np.zeros(0, np.uint64))
+            self.distinct.append(d)
+            self.at.append(a)
+            for p in parts:
+                p.grams[k] = None
+
+    def _cut(self, k: int) -> list[tuple[int, int, int]]:
+        """(bucket, from, to) of the distinct n-grams of an order."""
+        which, at = np.unique(_bucket(self.distinct[k], self.buckets), return_index=True)
+        return list(zip(which.tolist(), at.tolist(), np.append(at[1:], len(self.distinct[k])).tolist()))
+
+    def ask(self, chunk: int) -> list[pa.RecordBatch]:
+        """Per order and bucket the distinct n-grams with their training counts: in undeleted and in deleted texts."""
+        role = np.repeat(np.where(self.held, 2, np.where(self.deleted, 1, 0)), self.sizes)
         out = []
-        for k, g in enumerate(grams):
-            which, at = np.unique(_bucket(g, self.buckets), return_index=True)
-            cut = list(zip(at, np.append(at[1:], len(g))))
+        for k, g in enumerate(self.distinct):
+            both = [np.bincount(self.at[k][role == r], minlength=len(g)) for r in (0, 1)]
+            cut = self._cut(k)
             out.append(arrow_batch({
-                "bucket": which.tolist(), "level": [k] * len(which), "chunk": [chunk] * len(which), "prints": [g[i:j].tobytes() for i, j in cut],
-                "rest": [_pack(counts[k][0, i:j]) for i, j in cut], "deleted": [_pack(counts[k][1, i:j]) for i, j in cut],
+                "bucket": [c[0] for c in cut], "level": [k] * len(cut), "chunk": [chunk] * len(cut), "prints": [g[i:j].tobytes() for _, i, j in cut],
+                "rest": [_pack(both[0][i:j]) for _, i, j in cut], "deleted": [_pack(both[1][i:j]) for _, i, j in cut],
             }, ASKED))
-        return pa.Table.from_batches(out)
+        return out
+
+    def ask_deleted(self, chunk: int) -> list[pa.RecordBatch]:
+        """The same n-grams' deleted texts alone, without counts: what the weights are learned on."""
+        out = []
+        for k, g in enumerate(self.distinct):
+            cut = self._cut(k)
+            out.append(arrow_batch({"bucket": [c[0] for c in cut], "level": [k + DELETED] * len(cut), "chunk": [chunk] * len(cut), "prints": [g[i:j].tobytes() for _, i, j in cut], "rest": [None] * len(cut), "deleted": [None] * len(cut)}, ASKED))
+        return out
 
-    def told(self, answers: pa.Table) -> tuple[list[np.ndarray], list[np.ndarray], list[np.ndarray], dict[int, np.ndarray]]:
-        """Distinct n-grams, their counts in all training texts and in the undeleted ones, and the plan's numbers."""
+    def told(self, answers: pa.Table, shift: int) -> tuple[list[np.ndarray], dict[int, np.ndarray]]:
+        """Corpus counts of the distinct n-grams of each order, and the plan's numbers."""
         got, numbers = {}, {}
-        for lv, b, e, r, x in zip(*(answers.column(c).to_pylist() for c in ("level", "bucket", "every", "rest", "numbers"))):
+        for lv, b, c, x in zip(*(answers.column(c).to_pylist() for c in ("level", "bucket", "counts", "numbers"))):
             if lv < 0:
                 numbers[lv] = np.array(x)
             else:
-                got[lv, b] = e, r
-        grams = self.distinct()
-        every, rest = [], []
-        for k, g in enumerate(grams):
-            which, at = np.unique(_bucket(g, self.buckets), return_index=True)
-            e, r = np.zeros(len(g), np.int64), np.zeros(len(g), np.int64)
-            for b, i, j in zip(which.tolist(), at, np.append(at[1:], len(g))):
-                e[i:j], r[i:j] = (_unpack(x, j - i) for x in got[k, b])
-            every.append(e)
-            rest.append(r)
-        return grams, every, rest, numbers
-
-
-def _answer(asked):
-    """Corpus counts of each asked n-gram; for single tokens also the bucket's totals (as chunk -1)."""
-    bucket, level = asked.column("bucket")[0].as_py(), asked.column("level")[0].as_py()
+                got[lv, b] = c
+        counts = []
+        for k, g in enumerate(self.distinct):
+            n = np.zeros(len(g), np.int64)
+            for b, i, j in self._cut(k):
+                n[i:j] = _unpack(got[k + shift, b], j - i)
+            counts.append(n)
+        return counts, numbers
+
+
+DELETED = 8  # added to the level of what deleted texts ask
+
+
+def _merged(asked) -> tuple[np.ndarray, np.ndarray, np.ndarray, list, list]:
+    """The bucket's distinct n-grams with their two corpus counts, and who asked what."""
     prints = [np.frombuffer(x, np.uint64) for x in asked.column("prints").to_pylist()]
-    both = [[_unpack(x, len(p)) for x, p in zip(asked.column(c).to_pylist(), prints)] for c in ("rest", "deleted")]
-    keys = np.unique(np.concatenate(prints))
+    rests, gone = asked.column("rest").to_pylist(), asked.column("deleted").to_pylist()
+    own = [i for i, x in enumerate(rests) if x is not None]
+    keys = np.unique(np.concatenate([prints[i] for i in own])) if own else np.zeros(0, np.uint64)
     rest, deleted = np.zeros(len(keys), np.int64), np.zeros(len(keys), np.int64)
-    for p, r, d in zip(prints, *both):
-        at = np.searchsorted(keys, p)
-        rest[at] += r
-        deleted[at] += d
-    rows: dict[str, list] = {k: [] for k in ANSWERED}
-    if level == 0:
-        every = rest + deleted
-        for k, v in zip(ANSWERED, (-1, 0, bucket, None, None, [float(every.sum()), float((every > 0).sum()), float(rest.sum()), float((rest > 0).sum())])):
-            rows[k].append(v)
-    for c, p in zip(asked.column("chunk").to_pylist(), prints):
-        at = np.searchsorted(keys, p)
-        for k, v in zip(ANSWERED, (c, level, bucket, _pack(rest[at] + deleted[at]), _pack(rest[at]), None)):
-            rows[k].append(v)
-    return pa.Table.from_batches([arrow_batch(rows, ANSWERED)])
-
-
-def estimates(p: Part, grams: list[np.ndarray], counts: list[np.ndarray], total: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    for i in own:
+        at = np.searchsorted(keys, prints[i])
+        rest[at] += _unpack(rests[i], len(at))
+        deleted[at] += _unpack(gone[i], len(at))
+    return keys, rest, deleted, prints, own
+
+
+def _answers(for_deleted: bool):
+    """Replies to the deleted texts (undeleted counts) or to all texts (all training counts)."""
+
+    def answer(asked):
+        keys, rest, deleted, prints, own = _merged(asked)
+        rows: dict[str, list] = {k: [] for k in ANSWERED}
+        counts = rest if for_deleted else rest + deleted
+        levels, chunks, buckets = (asked.column(c).to_pylist() for c in ("level", "chunk", "bucket"))
+        for i in sorted(set(range(len(prints))) - set(own)) if for_deleted else own:
+            for k, v in zip(ANSWERED, (chunks[i], levels[i], buckets[i], _pack(counts[np.searchsorted(keys, prints[i])]), None)):
+                rows[k].append(v)
+        return pa.Table.from_batches([arrow_batch(rows, ANSWERED)])
+
+    return answer
+
+
+def _totals(asked):
+    """Tokens and distinct tokens of a bucket, over all training texts and over the undeleted ones."""
+    _, rest, deleted, _, _ = _merged(asked)
+    every = rest + deleted
+    return pa.table({"numbers": pa.array([[float(every.sum()), float((every > 0).sum()), float(rest.sum()), float((rest > 0).sum())]], pa.list_(pa.float64()))})
+
+
+def estimates(c: Chunk, counts: list[np.ndarray], total: float) -> tuple[np.ndarray, list[np.ndarray], np.ndarray]:
     """Context-frequency bucket of each token, its estimates by order (lowest first), and its own count."""
-    n_docs = counts[0][np.searchsorted(grams[0], _END)]
-    own = [c[np.searchsorted(g, x)] for c, g, x in zip(counts, grams, p.grams)]
+    end = np.searchsorted(c.distinct[0], _END)
+    n_docs = counts[0][end]
+    own = [n[a] for n, a in zip(counts, c.at)]
     out = [own[0] / max(total, 1.0)]
     context = np.full(len(own[0]), int(total))
     for k in range(1, len(own)):
         context = np.empty_like(own[k])
         context[1:] = own[k - 1][:-1]
-        context[p.starts] = n_docs
+        context[c.starts] = n_docs
         out.append(own[k] / np.maximum(context, 1))
     bucket = np.minimum(np.ceil(np.log2(context + 1.0)), BUCKETS - 1).astype(np.int64)
-    return bucket, np.array(out), own[0]
+    return bucket, out, own[0]
 
 
-def cells(bucket: np.ndarray, est: np.ndarray) -> np.ndarray:
+def cells(bucket: np.ndarray, est) -> np.ndarray:
     """One number per (bucket, binned estimates); bin 0 is an estimate of zero."""
     code = bucket.copy()
     for e in est:
@@ -212,21 +249,21 @@ def learn(cell: np.ndarray, n: np.ndarray, order: int, floor: float, rounds: int
 def scored(docs: DataFrame, order: int = ORDER) -> DataFrame:
     """Per document: fold, token counts, smoothed unigram score and interpolated score (log10)."""
     parts = width(docs.sparkSession)
-    chunks = buckets = parts
+    chunks, buckets = parts, max(1, parts // 3)
     picked = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text"))
     dealt = picked.withColumn("chunk", F.pmod(F.xxhash64("doc_id", "text"), F.lit(chunks)).cast("int")).repartition(parts, "chunk")
 
     def ask(key, t):
-        return Chunk(t, order, buckets).ask(key[0].as_py())
+        number = key[0].as_py()
+        return pa.Table.from_batches(Chunk(t, order, buckets).ask(number) + Chunk(t, order, buckets, True).ask_deleted(number))
 
     def deleted_cells(key, t, answers):
-        c = Chunk(t, order, buckets)
-        grams, _, rest, numbers = c.told(answers)
-        found = []
-        for a, b, p in c.parts():
-            bucket, est, _ = estimates(p, grams, rest, numbers[-1][2])
-            found.append(cells(bucket, est)[c.deleted[a:b][p.doc]])
-        cell, n = np.unique(np.concatenate(found) if found else np.zeros(0, np.int64), return_counts=True)
+        c = Chunk(t, order, buckets, True)
+        counts, numbers = c.told(answers, DELETED)
+        if not c.ids:
+            return pa.table({k: pa.array([], v) for k, v in CELLS.items()})
+        bucket, est, _ = estimates(c, counts, numbers[-1][2])
+        cell, n = np.unique(cells(bucket, est), return_counts=True)
         return pa.table({"cell": pa.array(cell, pa.int64()), "n": pa.array(n, pa.int64())})
 
     def fit(t):
@@ -236,30 +273,31 @@ def scored(docs: DataFrame, order: int = ORDER) -> DataFrame:
 
     def score(key, t, answers):
         c = Chunk(t, order, buckets)
-        grams, every, _, numbers = c.told(answers)
+        counts, numbers = c.told(answers, 0)
         total, types = numbers[-1][:2]
         weights = numbers[-2].reshape(BUCKETS, order + 1) if -2 in numbers else np.full((BUCKETS, order + 1), 1.0 / (order + 1))
-        rows: dict[str, list] = {k: [] for k in SCORES}
-        for a, b, p in c.parts():
-            bucket, est, own = estimates(p, grams, every, total)
-            w = weights[bucket]
-            prob = w[:, 0] / (types + 1) + sum(w[:, k + 1] * est[k] for k in range(order))
-            base = np.log10((own + 0.5) / (total + 0.5 * (types + 1)))
-            by = lambda x: np.add.reduceat(x, p.starts).tolist()
-            for k, v in zip(SCORES, (c.ids[a:b], c.held[a:b].tolist(), p.sizes.tolist(), by((own > 0).astype(np.int64)), [int(total)] * (b - a), by(base), by(np.log10(prob)))):
-                rows[k] += v
+        bucket, est, own = estimates(c, counts, total)
+        prob = weights[:, 0][bucket] / (types + 1)
+        for k in range(order):
+            prob += weights[:, k + 1][bucket] * est[k]
+        base = np.log10((own + 0.5) / (total + 0.5 * (types + 1)))
+        by = lambda x: np.add.reduceat(x, c.starts).tolist()
+        rows = dict(zip(SCORES, (c.ids, c.held.tolist(), c.sizes.tolist(), by((own > 0).astype(np.int64)), [int(total)] * len(c.ids), by(base), by(np.log10(prob)))))
         return pa.Table.from_batches([arrow_batch(rows, SCORES)])
 
     by = F.col("chunk")
     none = F.lit(None).cast("binary")
     to_all = F.explode(F.sequence(F.lit(0), F.lit(chunks - 1))).alias("chunk")
-    answered = dealt.groupBy(by).applyInArrow(ask, ddl(ASKED)).groupBy("bucket", "level").applyInArrow(_answer, _DDL_ANSWERED)
-    totals = answered.where("chunk = -1").agg(F.array(*(F.coalesce(F.sum(F.col("numbers")[i]), F.lit(0.0)) for i in range(4))).alias("numbers"))
-    replies = answered.where("chunk >= 0").union(totals.select(to_all, F.lit(-1), F.lit(0), none, none, "numbers"))
-    cell = dealt.groupBy(by).cogroup(replies.groupBy(by)).applyInArrow(_only_filled(deleted_cells, CELLS), ddl(CELLS)).groupBy("cell").agg(F.sum("n").alias("n"))
-    types = totals.select(F.lit(-1).cast("bigint"), F.col("numbers")[3].cast("bigint"))
-    weights = cell.union(types).withColumn("one", F.lit(0)).groupBy("one").applyInArrow(fit, "numbers array<double>")
-    every = replies.union(weights.select(to_all, F.lit(-2), F.lit(0), none, none, "numbers"))
+    asked = dealt.groupBy(by).applyInArrow(ask, ddl(ASKED)).withColumn("kind", F.col("level") % DELETED).repartition(parts, "bucket", "kind")
+    to_deleted = asked.groupBy("bucket", "kind").applyInArrow(_answers(True), _DDL_ANSWERED)
+    to_every = asked.groupBy("bucket", "kind").applyInArrow(_answers(False), _DDL_ANSWERED)
+    sums = asked.where("kind = 0").groupBy("bucket", "kind").applyInArrow(_totals, "numbers array<double>")
+    totals = sums.agg(F.array(*(F.coalesce(F.sum(F.col("numbers")[i]), F.lit(0.0)) for i in range(4))).alias("numbers"))
+    total_rows = totals.select(to_all, F.lit(-1), F.lit(0), none, "numbers")
+    cell = dealt.groupBy(by).cogroup(to_deleted.union(total_rows).groupBy(by)).applyInArrow(_only_filled(deleted_cells, CELLS), ddl(CELLS)).groupBy("cell").agg(F.sum("n").alias("n"))
+    kinds = totals.select(F.lit(-1).cast("bigint"), F.col("numbers")[3].cast("bigint"))
+    weights = cell.union(kinds).withColumn("one", F.lit(0)).groupBy("one").applyInArrow(fit, "numbers array<double>")
+    every = to_every.union(total_rows).union(weights.select(to_all, F.lit(-2), F.lit(0), none, "numbers"))
     return dealt.groupBy(by).cogroup(every.groupBy(by)).applyInArrow(_only_filled(score, SCORES), ddl(SCORES))
 
 
