@@ -26,7 +26,7 @@ from .common import arrow_batch, ddl, fold, fold_of, table, texts
 
 EXAMPLES, TERMS, NEIGHBOURS, BLOCK = 6000, 512, 9, 64
 #: Least share of the labels' variance that a vocabulary word explains (chi-square over examples).
-ASSOCIATION = 0.05
+ASSOCIATION = 0.012
 _STRIP = bytes(b if 48 <= b <= 57 or 97 <= b <= 122 or b >= 128 else b + 32 if 65 <= b <= 90 else 32 for b in range(256))
 
 
