@@ -94,11 +94,11 @@ def sliding(x: np.ndarray, n: int, pick=np.minimum) -> np.ndarray:
     return pick(have[: len(x) - n + 1], have[n - k : n - k + len(x) - n + 1]) if len(x) >= n else x[:0]
 
 
-def groups(texts: list[bytes], most: int = 1 << 21) -> Iterator[tuple[int, int]]:
-    """Ranges of texts of about ``most`` bytes (one text at least)."""
+def groups(texts: list[bytes], most: int = 1 << 21, rows: int = 1 << 16) -> Iterator[tuple[int, int]]:
+    """Ranges of at most ``rows`` texts of about ``most`` bytes (one text at least)."""
     a, size = 0, 0
     for i, t in enumerate(texts):
-        if i > a and size + len(t) > most:
+        if i > a and (size + len(t) > most or i - a >= rows):
             yield a, i
             a, size = i, 0
         size += len(t)

@@ -101,7 +101,7 @@ def similarity(bits: np.ndarray, size: np.ndarray, i: int, far: np.ndarray) -> t
 def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in slices(batches):
         raw, ids = texts(b), b.column(0).to_pylist()
-        for lo, hi in groups(raw, 1 << 20):
+        for lo, hi in groups(raw, 1 << 20, 1 << 10):
             sets = shingles(raw[lo:hi], WORDS, ASCII_LOWER)
             full = [s for s in sets if len(s)]
             keys, sketches = [], np.zeros((0, BITS // 4), np.uint8)

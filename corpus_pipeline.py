@@ -14,28 +14,40 @@ from bitextforge.llm import decontam, neardup, packing, pii, quality
 from bitextforge.llm.common import durable, table
 
 
+def _small_batches(spark: SparkSession, rows: int = 1000) -> None:
+    """Long texts make wide rows: fewer of them travel to a Python worker at once (a runtime setting of the session)."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(key)) <= rows:
+        spark.conf.set(key, rows)
+
+
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that pass the text rules and whose host passes."""
+    _small_batches(spark)
     return quality.keep(docs)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document, that of the smallest id, of each near-duplicate class."""
+    _small_batches(spark)
     return neardup.keep_one(docs)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without a window of the benchmark."""
+    _small_batches(spark)
     return decontam.clean(docs, table(spark, sf_dir, "benchmark"))
 
 
 def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents, personal data replaced by its kind."""
+    _small_batches(spark)
     return pii.redact(docs)
 
 
 def best_fit_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One row per packed piece."""
+    _small_batches(spark)
     return packing.pack(docs, _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
