@@ -45,6 +45,25 @@ def test_find_keeps_base_and_handles_odd_rows(spark):
     assert pii.fit(docs(spark, ["no digits here"])).model is None
 
 
+def test_open_look_alikes_are_added(spark):
+    found = {"joe (at) site (dot) example (dot) org": "email", "ann.lee [at] mail.example.net": "email", "tel 212-555-0199": "phone", "(312) 555 0142": "phone", "call 646 555 0117": "phone", "card 3782 822463 10005": "card"}
+    clean = ["on 2024-05-17 12.30", "order 12345678", "card 3782 822463 10006", "version 300.1.2.3", "ab12345678cd", "cost (at) 12.50"]
+    around = "some words stand here, %s and more words follow."
+    rows = [around % s for s in [*found, *clean]]
+    big = spark.read.parquet(f"{SF.replace('0.001', '0.01')}/documents.parquet")
+    for model in (pii.fit(big), pii.fit(docs(spark, rows))):
+        got = {r.doc_id: r.spans for r in pii.find(docs(spark, rows), model).collect()}
+        for i, s in enumerate([*found, *clean]):
+            spans = [x.split(":") for x in got[i].split(",") if x]
+            if s in found:
+                kind, a, b = spans[0]
+                assert len(spans) == 1 and kind == found[s] and s.endswith(rows[i][int(a) : int(b)]) and int(b) == 23 + len(s), (s, spans)
+            else:
+                assert not spans, (s, spans)
+    red = {r.doc_id: r.text for r in pii.redact(docs(spark, rows), model).collect()}
+    assert red[0] == around % "[EMAIL]" and red[2] == around % "tel [PHONE]" and red[len(found)] == rows[len(found)]
+
+
 def test_boosting_learns_and_is_calibrated():
     rng = np.random.default_rng(0)
     x = rng.integers(0, 32, (4000, 6))
