@@ -1,20 +1,21 @@
-"""Toxicity by the nearest labelled examples under exact TF-IDF cosine, found with a block-max inverted index.
+"""Toxicity by the nearest labelled examples under exact weighted TF-IDF cosine, found with a block-max inverted index.
 
 Examples are a bounded sample of labelled rows (``EXAMPLES``, by hash of id) outside the held-out fold.
-Words that separate the labels (chi-square over the examples) make the vocabulary; both sides are
-TF-IDF vectors of unit length over it. Postings are cut into blocks of ``BLOCK`` examples with the
-largest weight of each word in each block; a query orders blocks by their bound and stops when the
-next bound cannot reach its k-th best, so the neighbours are those of a full scan. Votes are weighted by
-similarity and mapped to a score by a calibration learned on the examples, each without itself.
-
-Null and empty texts, and texts without a vocabulary word, score the rate of toxic rows among examples
-without one. Ties go to the example of smaller number; without labels every score is 0; other columns
-are never looked at.
+All their words are the vocabulary; both sides are TF-IDF vectors of unit length over it, inverse
+document frequencies taken from all documents. A word's weight grows with its association with toxic
+examples (root of chi-square per example) and is never zero. Postings are cut into blocks of ``BLOCK``
+examples with the largest weight of each word in each block; a query scores the ``FIRST`` blocks of
+highest bound, then every block whose bound reaches its k-th best so far, so the neighbours are those
+of a full scan. Votes are weighted by similarity and mapped to a score by a calibration learned on the
+examples, each without itself.
+
+Null and empty texts, and texts that share no word with an example, score the rate of toxic rows among
+examples that share none with another (of all examples where there are none). Ties go to the example of
+smaller number; without labels every score is 0; other columns are never looked at.
 """
 
 from __future__ import annotations
 
-import math
 from collections import Counter
 
 import numpy as np
@@ -24,9 +25,9 @@ from pyspark.sql import functions as F
 
 from .common import arrow_batch, ddl, fold, fold_of, table, texts
 
-EXAMPLES, TERMS, NEIGHBOURS, BLOCK = 6000, 512, 9, 64
-#: Least share of the labels' variance that a vocabulary word explains (chi-square over examples).
-ASSOCIATION = 0.012
+EXAMPLES, NEIGHBOURS, BLOCK, FIRST = 6000, 9, 64, 4
+#: What every word's share of the labels' variance (chi-square per example) is raised by.
+FLOOR = 1e-5
 _STRIP = bytes(b if 48 <= b <= 57 or 97 <= b <= 122 or b >= 128 else b + 32 if 65 <= b <= 90 else 32 for b in range(256))
 
 
@@ -34,77 +35,89 @@ def terms(text: bytes) -> list[bytes]:
     return text.translate(_STRIP).split()
 
 
+def _entries(starts: np.ndarray, ts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Positions from ``starts[t]`` to ``starts[t + 1]`` for each t, and the number of positions of each."""
+    many = starts[ts + 1] - starts[ts]
+    ends = np.cumsum(many)
+    return np.arange(ends[-1] if len(ends) else 0) + np.repeat(starts[ts] - ends + many, many), many
+
+
 class Neighbours:
     """Vocabulary, block-max index, labels and calibration; picklable and bounded by the sample."""
 
-    def __init__(self, rows: list[tuple[bytes, int, object]], n_terms: int = TERMS, k: int = NEIGHBOURS, block: int = BLOCK):
+    def __init__(self, rows: list[tuple[bytes, int, object]], df: dict[bytes, int] | None = None, n_docs: int | None = None, k: int = NEIGHBOURS, block: int = BLOCK):
+        """``df``: of ``n_docs`` documents, how many have the word; by default the examples are all documents."""
         self.k, self.block = k, block
         self.labels = np.array([r[1] for r in rows], float)
         self.ids = [r[2] for r in rows]
-        df, pos = Counter(), Counter()
-        for text, label, _ in rows:
-            seen = set(terms(text))
-            df.update(seen)
-            if label:
-                pos.update(seen)
-        n, p = len(rows), float(self.labels.sum())
-        def chi2(w):
-            a, d = pos[w], df[w]
-            e = d * p / n
-            den = p * (n - p) * d * (n - d)
-            return n * (a * (n - p - d + a) - (p - a) * (d - a)) ** 2 / den if den and a > e else 0.0
-        scored = sorted(((chi2(w), w) for w in df if df[w] >= 3), key=lambda x: (-x[0], x[1]))[:n_terms] if 0 < p < n else []
-        strong = [w for c, w in scored if c > max(20.0, ASSOCIATION * n)]
-        self.vocab = {w: i for i, w in enumerate(strong)}
-        self.idf = np.array([math.log((1 + n) / (1 + df[w])) + 1 for w in strong])
-        vectors = [self.vector(terms(t)) for t, _, _ in rows]
-        self.n = n
-        cols = sorted((int(t), d, float(x)) for d, (ts, ws) in enumerate(vectors) for t, x in zip(ts, ws))
-        self.starts = np.searchsorted([c[0] for c in cols], np.arange(len(strong) + 1)) if cols else np.zeros(len(strong) + 1, int)
-        self.docs = np.array([c[1] for c in cols], np.int32)
-        self.weights = np.array([c[2] for c in cols])
-        # per word: the blocks it occurs in, where each block's postings start, and the largest weight there
-        self.blocks: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
-        for t in range(len(strong)):
-            a, b = self.starts[t], self.starts[t + 1]
-            which, at = np.unique(self.docs[a:b] // block, return_index=True)
-            self.blocks.append((which, np.append(at, b - a) + a, np.maximum.reduceat(self.weights[a:b], at) if b > a else np.zeros(0)))
-        self.n_blocks = -(-n // block) if n else 0
-        self.void = float(np.mean([l for l, v in zip(self.labels, vectors) if not len(v[0])] or [p / n if n else 0.0]))
-        votes = np.array([self.vote(*v, without=d)[0] if len(v[0]) else -1.0 for d, v in enumerate(vectors)])
-        self._calibrate(votes[votes >= 0], self.labels[votes >= 0])
+        self.n, p = len(rows), float(self.labels.sum())
+        self.vocab: dict[bytes, int] = {}
+        bags = []
+        for text, _, _ in rows:
+            bag = Counter(terms(text))
+            bags.append((np.array([self.vocab.setdefault(w, len(self.vocab)) for w in bag], np.int64), np.array(list(bag.values()), float)))
+        size, n = len(self.vocab), self.n
+        which = np.concatenate([t for t, _ in bags] or [np.zeros(0, np.int64)])
+        whose = np.repeat(np.arange(n), [len(t) for t, _ in bags])
+        d = np.bincount(which, minlength=size).astype(float)
+        a = np.bincount(which, self.labels[whose], minlength=size)
+        den = p * (n - p) * d * (n - d)
+        share = np.where((den > 0) & (a * n > d * p), (a * (n - p - d + a) - (p - a) * (d - a)) ** 2 / np.where(den > 0, den, 1), 0.0)
+        every = d if df is None else np.array([max(1, df.get(w, 0)) for w in self.vocab], float)
+        self.idf = (np.log((1 + (n if n_docs is None else n_docs)) / (1 + every)) + 1) * np.sqrt(share + FLOOR)
+        vectors = [self._unit(t, tf) for t, tf in bags]
+        # per word: its blocks; per word and block: the largest weight and the postings
+        x = np.concatenate([w for _, w in vectors] or [np.zeros(0)])
+        order = np.lexsort((whose, which))
+        self.docs, self.weights = whose[order].astype(np.int32), x[order]
+        pair = which[order] * max(1, -(-n // block)) + self.docs // block
+        at = np.flatnonzero(np.append(True, pair[1:] != pair[:-1])) if len(pair) else np.zeros(0, int)
+        self.n_blocks = -(-n // block)
+        self.posts = np.append(at, len(pair))
+        self.block_of = (pair[at] % max(1, self.n_blocks)).astype(np.int32)
+        self.most = np.maximum.reduceat(self.weights, at) if len(at) else np.zeros(0)
+        self.starts = np.searchsorted(pair[at] // max(1, self.n_blocks), np.arange(size + 1))
+        self.void = p / n if n else 0.0
+        votes = [self.vote(*v, without=i) for i, v in enumerate(vectors)]
+        alone = np.array([not len(v[1]) for v in votes], bool)
+        if alone.any():
+            self.void = float(self.labels[alone].mean())
+        self._calibrate(np.array([v[0] for v in votes])[~alone], self.labels[~alone])
+
+    def _unit(self, ts: np.ndarray, tf: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        ws = (1 + np.log(tf)) * self.idf[ts]
+        return ts, ws / np.sqrt((ws * ws).sum()) if len(ts) else ws
 
     def vector(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         tf = Counter(t for w in words if (t := self.vocab.get(w)) is not None)
-        if not tf:
-            return np.zeros(0, int), np.zeros(0)
-        ts = np.array(sorted(tf))
-        ws = (1 + np.log(np.array([tf[t] for t in ts]))) * self.idf[ts]
-        return ts, ws / np.sqrt((ws * ws).sum())
+        return self._unit(np.fromiter(tf, np.int64, len(tf)), np.fromiter(tf.values(), float, len(tf)))
 
     def nearest(self, ts: np.ndarray, ws: np.ndarray, without: int = -1) -> tuple[np.ndarray, np.ndarray]:
         """Numbers and cosines of the k best examples with a positive cosine, exact, best first."""
-        bound = np.zeros(self.n_blocks)
-        for t, w in zip(ts, ws):
-            which, _, most = self.blocks[t]
-            bound[which] += w * most
-        order = np.argsort(-bound, kind="stable")
-        best_d, best_s = np.zeros(0, int), np.zeros(0)
-        for b in order:
-            if bound[b] <= 0 or len(best_s) >= self.k and bound[b] < best_s[-1] - 1e-12:
-                break
-            s = np.zeros(self.block)
-            for t, w in zip(ts, ws):
-                which, at, _ = self.blocks[t]
-                i = np.searchsorted(which, b)
-                if i < len(which) and which[i] == b:
-                    s[self.docs[at[i] : at[i + 1]] - b * self.block] += w * self.weights[at[i] : at[i + 1]]
-            d = np.flatnonzero(s > 0)
-            d = d[d + b * self.block != without]
-            best_d, best_s = np.concatenate([best_d, d + b * self.block]), np.concatenate([best_s, s[d]])
-            top = np.lexsort((best_d, -np.round(best_s, 12)))[: self.k]
-            best_d, best_s = best_d[top], best_s[top]
-        return best_d, best_s
+        at, many = _entries(self.starts, ts)
+        if not len(at):
+            return np.zeros(0, int), np.zeros(0)
+        w, block = np.repeat(ws, many), self.block_of[at]
+        bound = np.bincount(block, w * self.most[at], self.n_blocks)
+        first = np.zeros(self.n_blocks, bool)
+        first[np.argsort(-bound, kind="stable")[:FIRST]] = True
+        sums = np.zeros(self.n)
+        best_d, best_s = self._best(sums, at, w, first[block], without)
+        least = best_s[-1] - 1e-12 if len(best_s) >= self.k else 0.0
+        rest = ~first & (bound > 0) & (bound >= least)
+        return self._best(sums, at, w, rest[block], without) if rest.any() else (best_d, best_s)
+
+    def _best(self, sums: np.ndarray, at: np.ndarray, w: np.ndarray, chosen: np.ndarray, without: int) -> tuple[np.ndarray, np.ndarray]:
+        """Adds the postings of the chosen words and blocks to ``sums`` and takes the k best."""
+        post, many = _entries(self.posts, at[chosen])
+        sums += np.bincount(self.docs[post], np.repeat(w[chosen], many) * self.weights[post], self.n)
+        if without >= 0:
+            sums[without] = 0.0
+        d = np.flatnonzero(sums > 0)
+        if len(d) > self.k:
+            d = d[sums[d] >= np.partition(sums[d], -self.k)[-self.k] - 1e-11]
+        top = d[np.lexsort((d, -np.round(sums[d], 12)))[: self.k]]
+        return top, sums[top]
 
     def vote(self, ts, ws, without: int = -1) -> tuple[float, np.ndarray, np.ndarray]:
         d, s = self.nearest(ts, ws, without)
@@ -127,20 +140,44 @@ class Neighbours:
 
     def score(self, text: bytes) -> tuple[float, list, list[float]]:
         """Score and its evidence: ids of the nearest examples and their cosines."""
-        v = self.vector(terms(text)) if self.vocab else (np.zeros(0, int), np.zeros(0))
-        if not len(v[0]):
+        vote, d, s = self.vote(*self.vector(terms(text)))
+        if not len(d):
             return min(1.0, max(0.0, self.void)), [], []
-        vote, d, s = self.vote(*v)
         return float(np.clip(np.interp(vote, self.knots, self.rates), 0, 1)), [self.ids[i] for i in d], s.tolist()
 
 
+COUNTED = {"word": pa.int32(), "n": pa.int64()}
+
+
+def document_counts(docs: DataFrame, words: list[bytes]) -> dict[bytes, int]:
+    """Of all documents, how many have each of the words; a task sums its own before anything is shuffled."""
+    shared = docs.sparkSession.sparkContext.broadcast(words)
+
+    def run(batches):
+        number = {w: i for i, w in enumerate(shared.value)}
+        counts = np.zeros(len(number), np.int64)
+        for b in batches:
+            for t in texts(b):
+                at = [i for w in set(terms(t)) if (i := number.get(w)) is not None]
+                counts[at] += 1
+        seen = np.flatnonzero(counts)
+        for k in range(0, len(seen), 1 << 15):
+            part = seen[k : k + (1 << 15)]
+            yield arrow_batch({"word": pa.array(part, pa.int32()), "n": pa.array(counts[part], pa.int64())}, COUNTED)
+
+    rows = docs.select("text").mapInArrow(run, ddl(COUNTED)).groupBy("word").agg(F.sum("n").alias("n")).toArrow()
+    return {words[i]: n for i, n in zip(rows.column("word").to_pylist(), rows.column("n").to_pylist())}
+
+
 def fit(docs: DataFrame, labels: DataFrame, examples: int = EXAMPLES) -> Neighbours:
     """At most about ``examples`` labelled rows (twice that is never passed), none of the held-out fold."""
     marked = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("toxic").cast("int").alias("toxic")).where(fold(F.col("doc_id")) != 0)
     share = min(1.0, examples / max(1, marked.count()))
     few = marked.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20)) < int(share * (1 << 20))).groupBy("doc_id").agg(F.max("toxic").alias("toxic")).orderBy(F.xxhash64("doc_id")).limit(2 * examples)
     rows = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(few), "doc_id").orderBy("doc_id", "text").toLocalIterator()
-    return Neighbours([(r.text.encode(), r.toxic, r.doc_id) for r in rows])
+    examples_ = [(r.text.encode(), r.toxic, r.doc_id) for r in rows]
+    words = sorted({w for t, _, _ in examples_ for w in terms(t)})
+    return Neighbours(examples_, document_counts(docs, words), docs.count()) if words else Neighbours(examples_)
 
 
 SCORES = {"doc_id": pa.int64(), "held_out": pa.bool_(), "score": pa.float64(), "predicted": pa.int32(), "evidence": pa.list_(pa.int64())}

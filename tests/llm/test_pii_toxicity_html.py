@@ -100,6 +100,30 @@ def test_neighbours_are_exact_and_scores_separate(spark):
     assert m.score(b"you are NASTY and vile")[0] > 0.5 > m.score(b"w1 w2 w3")[0]
 
 
+def test_every_word_of_the_examples_is_searched(spark):
+    rng = np.random.default_rng(3)
+    rows = []
+    for i in range(600):
+        w = list(rng.choice([f"w{j}" for j in range(200)], 30))
+        w += [f"slur{i // 20}", f"odd{i}"] if i % 10 == 0 else []
+        rows.append((i, int(i % 10 == 0), " ".join(w)))
+    frame = labelled(spark, rows)
+    model = toxicity.fit(frame, frame)
+    used = {i for i, _, _ in rows if toxicity.fold_of(i) != 0}
+    assert set(model.vocab) == {w for i, _, t in rows if i in used for w in toxicity.terms(t.encode())}
+    twice = [k for k in range(30) if {20 * k, 20 * k + 10} <= used]
+    for k in twice:
+        score, ids, _ = model.score(f"slur{k}".encode())
+        assert sorted(ids) == [20 * k, 20 * k + 10] and score > 0.5
+    clean = model.score(b"w1 w2 w3 w4")
+    assert len(clean[1]) == model.k and clean[0] < 0.5
+    assert model.score(b"nothing shared") == (model.void, [], [])
+    often, seldom = (toxicity.Neighbours([(t.encode(), y, i) for i, y, t in rows], {b"w1": d}, 10_000) for d in (5000, 50))
+    assert often.idf[often.vocab[b"w1"]] < seldom.idf[seldom.vocab[b"w1"]] * 0.6
+    counts = toxicity.document_counts(frame, [b"slur0", b"w1", b"none"])
+    assert counts == {b"slur0": 2, b"w1": sum("w1" in t.split() for _, _, t in rows)}
+
+
 def test_held_out_accuracy_and_edges(spark):
     d, lab = (spark.read.parquet(f"{SF.replace('0.001', '0.01')}/{t}.parquet") for t in ("documents", "labels"))
     model = toxicity.fit(d, lab)
