@@ -7,7 +7,8 @@ reports are mapped back to word numbers and, for spans, to code points of the or
 
 Null texts have no words; empty benchmarks hit nothing; equal windows of several items count for
 each of them; extra columns of either table are ignored. The items are broadcast in blocks of
-``block_bytes`` at most; a larger benchmark takes more blocks, each scanned over the same texts.
+``block_bytes`` at most; a larger benchmark takes more blocks, scanned one after another over the same
+row, which carries what was hit so far: one row comes back per row, whatever its id.
 """
 
 from __future__ import annotations
@@ -71,13 +72,17 @@ def _spans(text: bytes, marked: np.ndarray) -> list[int]:
 
 
 def scan(batches: Iterator[pa.RecordBatch], items: list[bytes], first: int, n: int) -> Iterator[pa.RecordBatch]:
+    """Hits per row; batches that carry ``hits`` and ``items`` of earlier blocks get theirs added."""
     auto = automaton(items, n)
     for batch in batches:
         rows: dict[str, list] = {k: [] for k in FOUND}
         rows["doc_id"] = batch.column(0)
-        for text in texts(batch):
+        before = [batch.column(batch.schema.get_field_index(k)).to_pylist() for k in ("hits", "items")] if "hits" in batch.schema.names else None
+        for at, text in enumerate(texts(batch)):
             words = text.translate(NORMAL).split()
-            hits, owners, spans = (), (), ()
+            hits, owners, spans = (before[0][at], before[1][at], ()) if before else ((), (), ())
+            marked = np.zeros(len(words), bool)
+            marked[np.array(hits, int)] = True
             if auto is not None and words:
                 flat = b" %b " % b" ".join(words)
                 found = list(auto.iter(flat.decode("latin-1")))
@@ -88,15 +93,23 @@ def scan(batches: Iterator[pa.RecordBatch], items: list[bytes], first: int, n: i
                     marks = np.zeros(len(words) + 1, np.int32)
                     np.add.at(marks, np.searchsorted(blanks, starts), 1)
                     np.add.at(marks, np.searchsorted(blanks, ends), -1)
-                    marked = np.cumsum(marks)[:-1] > 0
+                    marked |= np.cumsum(marks)[:-1] > 0
                     hits = np.flatnonzero(marked).tolist()
-                    owners = sorted({first + k for _, v in found for k in v[1]})
-                    spans = _spans(text, marked)
+                    owners = sorted({*owners, *(first + k for _, v in found for k in v[1])})
+            if len(hits):
+                spans = _spans(text, marked)
             for k, v in zip(("n_words", "hits", "items", "spans"), (len(words), hits, owners, spans)):
                 rows[k].append(v)
         yield arrow_batch(rows, FOUND)
 
 
+def _carry(batches: Iterator[pa.RecordBatch], items: list[bytes], first: int, n: int) -> Iterator[pa.RecordBatch]:
+    """``scan`` with the text kept for the next block."""
+    for batch in batches:
+        for out in scan(iter([batch]), items, first, n):
+            yield pa.RecordBatch.from_arrays([out.column(0), batch.column(batch.schema.get_field_index("text")).cast(pa.string()), out.column(2), out.column(3)], names=["doc_id", "text", "hits", "items"])
+
+
 def find(docs: DataFrame, benchmark: DataFrame, n: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> tuple[DataFrame, list]:
     """Per document: word count, hit word numbers, item numbers, spans in the text; and the item ids by number."""
     rows = [r for r in benchmark.select("item_id", "text").orderBy("item_id", "text").toLocalIterator() if r[1]]
@@ -108,18 +121,12 @@ def find(docs: DataFrame, benchmark: DataFrame, n: int = WINDOW, block_bytes: in
             blocks.append([])
         blocks[-1].append(t)
     docs = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text"))
-    parts, first = [], 0
-    for block in blocks:
-        shared = docs.sparkSession.sparkContext.broadcast(block)
-        parts.append(docs.mapInArrow(lambda it, b=shared, f=first: scan(it, b.value, f, n), ddl(FOUND)))
+    first = 0
+    for k, block in enumerate(blocks):
+        shared, last = docs.sparkSession.sparkContext.broadcast(block), k == len(blocks) - 1
+        docs = docs.mapInArrow(lambda it, b=shared, f=first, step=scan if last else _carry: step(it, b.value, f, n), ddl(FOUND) if last else "doc_id bigint, text string, hits array<int>, items array<int>")
         first += len(block)
-    if len(parts) == 1:
-        return parts[0], ids
-    whole = parts[0]
-    for p in parts[1:]:
-        whole = whole.unionByName(p)
-    merged = whole.groupBy("doc_id", "n_words").agg(*(F.array_sort(F.array_distinct(F.flatten(F.collect_list(c)))).alias(c) for c in ("hits", "items")), F.flatten(F.collect_list("spans")).alias("spans"))
-    return merged, ids
+    return docs, ids
 
 
 DIGEST = {"doc_id": pa.int64(), "n_words": pa.int64(), "n_hit": pa.int64(), "n_items": pa.int64(), "items_sha256": pa.string(), "contaminated": pa.bool_()}

@@ -69,3 +69,13 @@ def test_decontamination_against_plain_search(spark):
     assert decontam.digest(*decontam.find(docs(spark, ["a b"]), items.limit(0))).first().n_hit == 0
     blocks = decontam.digest(*decontam.find(docs(spark, texts), items, block_bytes=10))
     assert sorted(map(tuple, blocks.collect())) == sorted(map(tuple, got.values()))
+
+
+def test_decontamination_is_the_same_for_one_block_and_many(spark):
+    items = spark.createDataFrame([(1, "alpha beta"), (2, "gamma delta"), (3, "beta gamma")], "item_id long, text string")
+    texts = ["x alpha beta y gamma delta", "x alpha beta y gamma delta", "one beta gamma two three four", "a b c d e f", None]
+    rows = docs(spark, texts, ids=[None, None, None, 7, 7])
+    one, many = ([tuple(r) for r in decontam.find(rows, items, block_bytes=b)[0].collect()] for b in (1 << 20, 1))
+    key = lambda r: (str(r[0]), *r[1:])
+    assert len(one) == len(texts) and sorted(many, key=key) == sorted(one, key=key)
+    assert sorted(len(r[2]) for r in many) == [0, 0, 2, 4, 4]
