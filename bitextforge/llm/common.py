@@ -21,23 +21,52 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def work_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a private one only where the session names none."""
+    """The folder that driver and executors share; a private one only where one machine is both and none is named."""
     sc = spark.sparkContext
     where = spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if not where:
+        if not sc.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="bitextforge-"))
         where = sc.getCheckpointDir()
     return where.rstrip("/")
 
 
-def durable(df: DataFrame, name: str) -> DataFrame:
-    """``df`` written once to the shared folder and read back: lineage ends there and survives lost executors."""
+def durable(df: DataFrame, name: str, scratch: list[str] | None = None) -> DataFrame:
+    """``df`` written once to the shared folder and read back: lineage ends there and survives lost executors.
+
+    ``scratch`` collects the folders that the caller deletes with ``drop`` once nothing reads them.
+    """
     spark = df.sparkSession
     path = f"{work_dir(spark)}/bitextforge-{name}-{uuid.uuid4().hex}"
     df.write.option("compression", "zstd").parquet(path)
+    if scratch is not None:
+        scratch.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def drop(spark: SparkSession, scratch: list[str]) -> None:
+    """Deletes the collected folders."""
+    for where in scratch:
+        path = spark._jvm.org.apache.hadoop.fs.Path(where)
+        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+    scratch.clear()
+
+
+#: A key that may hold any share of all rows is dealt over this many groups.
+SALTS = 256
+
+
+def salted(rows: DataFrame, facts: DataFrame, key: list[str], by: Column) -> DataFrame:
+    """``rows`` with the columns of ``facts`` (one row per key); no task gets more than a share of a hot key's rows.
+
+    The facts are joined to the few (key, salt) groups first and reach the rows over both; ``by`` deals the rows.
+    """
+    dealt = rows.withColumn("_salt", F.pmod(F.xxhash64(by), F.lit(SALTS)))
+    groups = dealt.select(*key, "_salt").distinct()
+    return dealt.join(groups.join(facts, key), [*key, "_salt"]).drop("_salt")
+
+
 def width(spark: SparkSession) -> int:
     """Number of shuffle partitions of this session: the unit that chunk and bucket counts follow."""
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))

@@ -3,17 +3,19 @@
 Per document: the set of its distinct 5-word shingles, ``SAMPLES`` MinHash samples of it, band keys from
 runs of samples, and an odd sketch: each shingle of a sample (those of smallest hashes; all of a short
 text) flips one bit of a bitmap, so the population count of the XOR of two sketches gives the size of
-the symmetric difference, precisely where similarity is high. Documents with equal sets
-are one representative from the start. Within a band bucket every member is compared with the
-bucket's smallest id; what the sketch does not rule out is confirmed on the full sets, and confirmed
-links grow components. Buckets that still hold several components compare, block against block, the
-members outside the largest-standing component with the rest by sketch alone, and every pair that
-may still join two components is confirmed, best estimates first, until none is left untested. So no
-pair within a component is ever expanded, and no link between components is left out.
+the symmetric difference, precisely where similarity is high. Documents with equal sets are one node from
+the start, numbered by one of its rows. Within a band bucket every node is compared with a head:
+buckets are dealt over salts, each node meets the smallest of its salt and these meet the smallest of the
+bucket. Heads and members are confirmed on the real words of their full sets, and confirmed links grow
+components. Buckets that still hold several components compare, block against block, the nodes outside
+the head's component with the rest by sketch alone, and every pair that may still join two components
+is confirmed, best estimates first, until none is left untested. So no pair within a component is ever
+expanded, and no link between components is left out.
 
 The band settings miss a pair at exactly the least similarity with probability 5e-6. Null and empty
 texts have no shingles and no links; a text shorter than a shingle is one shingle; repeated rows are
-equal sets; a null ``doc_id`` can join a class but not name it; other columns are ignored.
+equal sets; several texts of one ``doc_id`` are nodes of their own; a null ``doc_id`` can join a class but
+not name it; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -22,11 +24,11 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import ASCII_LOWER, arrow_batch, ddl, durable, slices, table, texts
-from .hashing import groups, shingles
+from .common import ASCII_LOWER, SALTS, arrow_batch, ddl, drop, durable, salted, slices, table, texts
+from .hashing import exact_shingles, groups, shingles
 
 WORDS, PERCENT = 5, 75
 BANDS, ROWS = 32, 4
@@ -41,7 +43,7 @@ FLOORS = (0.70, 0.63)
 _U = np.uint64
 _MULTIPLIERS = np.random.Generator(np.random.PCG64(77)).integers(1, 2**63, SAMPLES, dtype=np.uint64) * _U(2) + _U(1)
 
-SIGNED = {"doc_id": pa.int64(), "n_shingles": pa.int64(), "set_a": pa.int64(), "set_b": pa.int64(), "bands": pa.list_(pa.int64()), "sketch": pa.binary()}
+SIGNED = {"doc_id": pa.int64(), "body": pa.int64(), "n_shingles": pa.int64(), "set_a": pa.int64(), "set_b": pa.int64(), "bands": pa.list_(pa.int64()), "sketch": pa.binary()}
 
 
 def level_of(size: np.ndarray) -> np.ndarray:
@@ -100,7 +102,7 @@ def similarity(bits: np.ndarray, size: np.ndarray, i: int, far: np.ndarray) -> t
 
 def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in slices(batches):
-        raw, ids = texts(b), b.column(0).to_pylist()
+        raw, ids, bodies = texts(b), b.column(0).to_pylist(), b.column(1).to_pylist()
         for lo, hi in groups(raw, 1 << 20, 1 << 10):
             sets = shingles(raw[lo:hi], WORDS, ASCII_LOWER)
             full = [s for s in sets if len(s)]
@@ -110,10 +112,10 @@ def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 keys = band_keys(samples).tolist()
             rows: dict[str, list] = {k: [] for k in SIGNED}
             at = 0
-            for i, s in zip(ids[lo:hi], sets):
+            for i, body, s in zip(ids[lo:hi], bodies[lo:hi], sets):
                 some = len(s) > 0
                 one = (s.sum(), np.bitwise_xor.reduce(s * _U(0xD1342543DE82EF95) + (s >> _U(31)))) if some else (_U(0), _U(0))
-                for k, v in zip(SIGNED, (i, len(s), int(one[0].view(np.int64)), int(one[1].view(np.int64)), keys[at] if some else [], sketches[at].tobytes() if some else b"")):
+                for k, v in zip(SIGNED, (i, body, len(s), int(one[0].view(np.int64)), int(one[1].view(np.int64)), keys[at] if some else [], sketches[at].tobytes() if some else b"")):
                     rows[k].append(v)
                 at += some
             yield arrow_batch(rows, SIGNED)
@@ -122,29 +124,46 @@ def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 PAIRS_OK = {"a": pa.int64(), "b": pa.int64()}
 
 
+def _similar(x: np.ndarray, y: np.ndarray) -> bool:
+    both = len(np.intersect1d(x, y, assume_unique=True))
+    return both > 0 and 100 * both >= PERCENT * (len(x) + len(y) - both)
+
+
 def _confirm(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for b in slices(batches, 1 << 21):
-        left = shingles(texts(b, "text_a"), WORDS, ASCII_LOWER)
-        right = shingles(texts(b, "text_b"), WORDS, ASCII_LOWER)
-        ok = []
-        for x, y in zip(left, right):
-            both = len(np.intersect1d(x, y, assume_unique=True))
-            ok.append(both > 0 and 100 * both >= PERCENT * (len(x) + len(y) - both))
-        yield pa.RecordBatch.from_arrays([b.column(0), b.column(1)], names=["a", "b"]).filter(pa.array(ok, pa.bool_()))
+    """Rows in order of head and salt, the head's own row (without ``a``) first; the last head's text is carried on."""
+    carried = None
+    for b in slices(batches, 1 << 20):
+        heads, salts, members, raw = b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), texts(b)
+        if members[0] is not None:
+            heads, salts, members, raw = [carried[0], *heads], [carried[1], *salts], [None, *members], [carried[2], *raw]
+        sets = exact_shingles(raw, WORDS, ASCII_LOWER)
+        out: dict[str, list] = {"a": [], "b": []}
+        for i, (head, member, own) in enumerate(zip(heads, members, sets)):
+            if member is None:
+                last = i
+            elif _similar(sets[last], own):
+                out["a"].append(member)
+                out["b"].append(head)
+        carried = heads[last], salts[last], raw[last]
+        yield arrow_batch(out, PAIRS_OK)
 
 
 def confirmed(pairs: DataFrame, bodies: DataFrame) -> DataFrame:
-    """The pairs (a, b) whose full shingle sets are similar enough; ``bodies`` holds doc_id and text of their ends."""
-    one = pairs.join(bodies.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a")), "a")
-    two = one.join(bodies.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b")), "b")
-    return two.select("a", "b", "text_a", "text_b").mapInArrow(_confirm, ddl(PAIRS_OK))
+    """The pairs (a, b) whose full shingle sets are similar enough; ``bodies`` holds node and text of their ends.
 
+    The text of ``b`` travels once to each salt's share of its pairs, however many those are.
+    """
+    dealt = pairs.select("a", "b", F.pmod(F.xxhash64("a"), F.lit(SALTS)).cast("int").alias("salt"))
+    heads = dealt.select("b", "salt").distinct().join(bodies.select(F.col("node").alias("b"), "text"), "b").select("b", "salt", F.lit(None).cast("bigint").alias("a"), "text")
+    members = dealt.join(bodies.select(F.col("node").alias("a"), "text"), "a").select("b", "salt", "a", "text")
+    return heads.union(members).repartition("b", "salt").sortWithinPartitions("b", "salt", F.col("a").asc_nulls_first()).mapInArrow(_confirm, ddl(PAIRS_OK))
 
-JOINED = {"doc_id": pa.int64(), "component": pa.int64()}
+
+JOINED = {"node": pa.int64(), "component": pa.int64()}
 
 
 def _join_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Union-find over all edges of one task; the root of a component is its smallest id."""
+    """Union-find over all edges of one task; the root of a component is its smallest node."""
     root: dict[int, int] = {}
 
     def find(x: int) -> int:
@@ -157,16 +176,16 @@ def _join_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             lo, hi = sorted((find(u), find(v)))
             root[hi] = lo
     ids = list(root)
-    yield arrow_batch({"doc_id": ids, "component": [find(x) for x in ids]}, JOINED)
+    yield arrow_batch({"node": ids, "component": [find(x) for x in ids]}, JOINED)
 
 
-def components(links: DataFrame, one_task: int = ONE_TASK) -> DataFrame:
-    """(doc_id, component) of every linked id.
+def components(links: DataFrame, one_task: int = ONE_TASK, scratch: list[str] | None = None) -> DataFrame:
+    """(node, component) of every linked node; a component is named by its smallest node.
 
     Up to ``one_task`` counted links are joined in one task's memory; more take alternating large-star and
     small-star steps until nothing moves.
     """
-    edges = durable(links.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct(), "links")
+    edges = durable(links.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct(), "links", scratch)
     if edges.count() <= one_task:
         return edges.coalesce(1).mapInArrow(_join_up, ddl(JOINED))
     before = None
@@ -176,12 +195,12 @@ def components(links: DataFrame, one_task: int = ONE_TASK) -> DataFrame:
         large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").union(low.select("u", F.col("m").alias("v"))).distinct()
-        edges = durable(small, "links")
+        edges = durable(small, "links", scratch)
         now = edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == before:
             break
         before = now
-    return edges.groupBy("u").agg(F.min("v").alias("component")).select(F.col("u").alias("doc_id"), "component").union(edges.groupBy("v").agg(F.min("v").alias("component")).select(F.col("v").alias("doc_id"), "component"))
+    return edges.groupBy("u").agg(F.min("v").alias("component")).select(F.col("u").alias("node"), "component").union(edges.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct())
 
 
 CROSSING = {"a": pa.int64(), "b": pa.int64(), "similar": pa.float64()}
@@ -190,7 +209,7 @@ CROSSING = {"a": pa.int64(), "b": pa.int64(), "similar": pa.float64()}
 def _cross(t):
     """Pairs of one bucket's left and right blocks that lie in different components and that sketches allow."""
     side = np.array(t.column("side").to_pylist())
-    ids = np.array(t.column("doc_id").to_pylist(), np.int64)
+    ids = np.array(t.column("node").to_pylist(), np.int64)
     comp = np.array(t.column("component").to_pylist(), np.int64)
     size = np.array(t.column("n_shingles").to_pylist(), np.int64)
     bits = np.frombuffer(b"".join(t.column("sketch").to_pylist()), np.uint64).reshape(len(ids), BITS // 32)
@@ -214,66 +233,92 @@ def _cross(t):
     return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64()), "similar": pa.array(s, pa.float64())})
 
 
-def link_components(signed: DataFrame, bodies_of) -> DataFrame:
-    """(doc_id, component) of representatives that have a link; ``bodies_of(ids)`` gives doc_id and text of the ids."""
-    members = signed.select("doc_id", "n_shingles", "sketch", F.explode("bands").alias("band"))
-    heads = members.groupBy("band").agg(F.min("doc_id").alias("head"), F.count("*").alias("n")).where("n > 1")
-    shared = durable(members.select("band", "doc_id").join(heads, "band").select("band", "doc_id", "head"), "buckets")
-    stars = durable(shared.where("doc_id <> head").select(F.col("doc_id").alias("a"), F.col("head").alias("b")).distinct(), "stars")
-    bodies = durable(bodies_of(shared.select("doc_id").distinct()), "bodies")
-    links = durable(confirmed(stars, bodies), "confirmed")
-    placed = durable(components(links), "components")
-    sketches = signed.select("doc_id", "n_shingles", "sketch", "bands").join(shared.select("doc_id").distinct(), "doc_id", "left_semi")
-    known = sketches.join(placed, "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
-    # Buckets that hold several components: what lies outside the head's component meets all the rest.
-    inside = shared.join(known.select("doc_id", "component"), "doc_id")
-    of_head = known.select(F.col("doc_id").alias("head"), F.col("component").alias("head_component"))
-    split = inside.groupBy("band").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("n")).where("lo <> hi and n > 2").select("band", "n")
-    open_ = durable(inside.join(split, "band").join(of_head, "head").withColumn("outer", F.col("component") != F.col("head_component")).withColumn("blocks", F.ceil(F.col("n") / BLOCK).cast("int")).withColumn("block", F.pmod(F.xxhash64("doc_id"), F.col("blocks")).cast("int")).select("band", "doc_id", "outer", "block", "blocks"), "open")
-    if open_.isEmpty():
+def link_components(signed: DataFrame, bodies_of, scratch: list[str]) -> DataFrame:
+    """(node, component) of nodes that have a link; ``signed`` has one row per node, ``bodies_of(nodes)`` gives node and text."""
+
+    def kept(df: DataFrame, name: str) -> DataFrame:
+        return durable(df, name, scratch)
+
+    salt = F.pmod(F.xxhash64("node"), F.lit(SALTS)).cast("int").alias("salt")
+    members = signed.select(F.explode("bands").alias("band"), salt, "node").withColumn("near", F.min("node").over(Window.partitionBy("band", "salt")))
+    band = Window.partitionBy("band")
+    salted_n = Window.partitionBy("band", "salt")
+    local = members.withColumn("n", F.count("*").over(salted_n))
+    tops = local.where("node = near").withColumn("near", F.min("node").over(band)).withColumn("n", F.sum("n").over(band)).where("n > 1")
+    shared = kept(tops.union(local.where("node <> near")).select("band", "salt", "node", "near"), "buckets")
+    stars = kept(shared.where("node <> near").select(F.col("node").alias("a"), F.col("near").alias("b")).distinct(), "stars")
+    bodies = kept(bodies_of(shared.select("node").distinct()), "bodies")
+    links = kept(confirmed(stars, bodies), "confirmed")
+    placed = kept(components(links, scratch=scratch), "components")
+    known = signed.join(shared.select("node").distinct(), "node", "left_semi").select("node", "n_shingles", "sketch", "bands").join(placed, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    # Buckets that hold several components: what lies outside the head's component meets all the rest. Facts
+    # of a bucket are gathered and given back over (band, salt), so a hot bucket is no hot key.
+    inside = shared.select("band", "salt", "node").join(known.select("node", "component"), "node")
+    each = inside.groupBy("band", "salt").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("n"), F.min(F.struct("node", "component")).alias("head"))
+    split = each.select("band", "salt", F.min("lo").over(band).alias("lo"), F.max("hi").over(band).alias("hi"), F.sum("n").over(band).alias("n"), F.min("head").over(band)["component"].alias("of_head")).where("lo <> hi and n > 2")
+    marked = kept(inside.join(split.select("band", "salt", "n", "of_head"), ["band", "salt"]).select("band", "salt", "node", "n", (F.col("component") != F.col("of_head")).alias("outer")), "marked")
+    if marked.isEmpty():
         return placed
-    each = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
-    left = open_.where("outer").select("band", "doc_id", "outer", F.lit(0).alias("side"), F.col("block").alias("i"), each.alias("j"))
-    right = open_.select("band", "doc_id", "outer", F.lit(1).alias("side"), each.alias("i"), F.col("block").alias("j"))
-    dealt = left.union(right).join(known, "doc_id").select("band", "i", "j", "side", "outer", "doc_id", "component", "n_shingles", "sketch", "bands")
+    outers = marked.groupBy("band", "salt").agg(F.count_if("outer").alias("m")).select("band", "salt", F.sum("m").over(band).alias("m"))
+    blocks = lambda c: F.ceil(F.col(c) / BLOCK).cast("int")
+    open_ = kept(marked.join(outers, ["band", "salt"]).select("band", "node", "outer", blocks("n").alias("wide"), blocks("m").alias("high")), "open")
+    place = lambda c: F.pmod(F.xxhash64("node"), F.col(c)).cast("int")
+    left = open_.where("outer").select("band", "node", "outer", F.lit(0).alias("side"), place("high").alias("i"), F.explode(F.sequence(F.lit(0), F.col("wide") - 1)).alias("j"))
+    right = open_.select("band", "node", "outer", F.lit(1).alias("side"), F.explode(F.sequence(F.lit(0), F.col("high") - 1)).alias("i"), place("wide").alias("j"))
+    dealt = left.union(right).join(known, "node").select("band", "i", "j", "side", "outer", "node", "component", "n_shingles", "sketch", "bands")
     found = dealt.groupBy("band", "i", "j").applyInArrow(_cross, ddl(CROSSING))
     pairs = found.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"), "similar").groupBy("a", "b").agg(F.max("similar").alias("similar"))
-    left_over = durable(pairs.join(stars.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")), ["a", "b"], "left_anti"), "crossing")
+    left_over = kept(pairs.join(stars.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")), ["a", "b"], "left_anti"), "crossing")
     for best_only in (True, False):
-        at = placed.select(F.col("doc_id").alias("a"), F.col("component").alias("ca"))
-        bt = placed.select(F.col("doc_id").alias("b"), F.col("component").alias("cb"))
+        at = placed.select(F.col("node").alias("a"), F.col("component").alias("ca"))
+        bt = placed.select(F.col("node").alias("b"), F.col("component").alias("cb"))
         crossing = left_over.join(at, "a", "left").join(bt, "b", "left").withColumn("ca", F.coalesce("ca", "a")).withColumn("cb", F.coalesce("cb", "b")).where("ca <> cb")
         if best_only:  # one pair for each end and opposite component first; what they join need not be tested further
             chosen = crossing.groupBy("a", F.least("ca", "cb").alias("x"), F.greatest("ca", "cb").alias("y")).agg(F.max_by("b", F.struct("similar", "b")).alias("b"))
-            now = durable(chosen.select("a", "b").distinct(), "best")
+            now = kept(chosen.select("a", "b").distinct(), "best")
         else:
             now = crossing.select("a", "b")
-        won = durable(confirmed(now, bodies), "confirmed")
+        won = kept(confirmed(now, bodies), "confirmed")
         if not won.isEmpty():
-            links = durable(links.union(won), "confirmed")
-            placed = durable(components(links), "components")
+            links = kept(links.union(won), "confirmed")
+            placed = kept(components(links, scratch=scratch), "components")
         left_over = left_over.join(now, ["a", "b"], "left_anti") if best_only else left_over
     return placed
 
 
-CLASSES = ("doc_id", "n_shingles", "component_id", "kept")
+#: What tells a shingle set from others: its size and two 64-bit sums over its fingerprints.
+SET = ["n_shingles", "set_a", "set_b"]
 
 
-def classes(docs: DataFrame) -> DataFrame:
-    """Per document: size of its shingle set, smallest id reachable over links, whether it is that document."""
-    picked = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text"))
-    signed = durable(picked.mapInArrow(_sign, ddl(SIGNED)), "signed")
-    full = signed.where("n_shingles > 0")
-    same = ["n_shingles", "set_a", "set_b"]
-    reps = durable(full.groupBy(*same).agg(F.min("doc_id").alias("rep")), "sets")
-    heads = signed.join(reps.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi").dropDuplicates(["doc_id"])
+def named_rows(docs: DataFrame) -> DataFrame:
+    """Per document row: doc_id, ``body`` (hash of its text), size of its shingle set, class id, whether it names the class."""
+    spark, scratch = docs.sparkSession, []
+    picked = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("body"), F.col("text"))
+    signed = durable(picked.mapInArrow(_sign, ddl(SIGNED)).withColumn("row", F.monotonically_increasing_id()), "signed")
+    full = signed.where("n_shingles > 0").withColumn("salt", F.pmod(F.xxhash64("row"), F.lit(SALTS)).cast("int"))
+    parts = full.groupBy(*SET, "salt").agg(F.min("doc_id").alias("doc"), F.min("row").alias("node"))
+    one = Window.partitionBy(*SET)
+    sets = durable(parts.select(*SET, "salt", F.min("doc").over(one).alias("doc"), F.min("node").over(one).alias("node")), "sets")
+    nodes = sets.select("node", "doc").distinct()
+    heads = durable(full.join(nodes.select(F.col("node").alias("row")), "row", "left_semi").select(F.col("row").alias("node"), "doc_id", "body", "n_shingles", "sketch", "bands"), "heads", scratch)
+
+    def bodies_of(wanted: DataFrame) -> DataFrame:
+        keys = heads.join(wanted, "node", "left_semi").select("node", F.col("doc_id").alias("_id"), "body")
+        found = picked.join(keys, (picked["doc_id"].eqNullSafe(keys["_id"])) & (picked["body"] == keys["body"]))
+        return found.groupBy("node").agg(F.max("text").alias("text"))
+
+    linked = link_components(heads, bodies_of, scratch).join(nodes, "node")
+    names = linked.groupBy("component").agg(F.min("doc").alias("name"))
+    named = durable(salted(linked, names, ["component"], F.col("node")).select("node", "name"), "names")
+    drop(spark, scratch)
+    classes_ = sets.join(named, "node", "left").select(*SET, "salt", F.coalesce("name", "doc").alias("component_id"))
+    rows = signed.select("doc_id", "body", *SET, F.pmod(F.xxhash64("row"), F.lit(SALTS)).cast("int").alias("salt"))
+    return rows.join(classes_, [*SET, "salt"], "left").select("doc_id", "body", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id")).withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
 
-    def bodies_of(ids: DataFrame) -> DataFrame:
-        return picked.join(ids, "doc_id", "left_semi").groupBy("doc_id").agg(F.max("text").alias("text"))
 
-    placed = link_components(heads, bodies_of)
-    named = reps.join(placed.select(F.col("doc_id").alias("rep"), "component"), "rep", "left").select(*same, F.coalesce("component", "rep").alias("component_id"))
-    return signed.select("doc_id", *same).join(named, same, "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id")).withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
+def classes(docs: DataFrame) -> DataFrame:
+    """Per document: size of its shingle set, smallest id reachable over links, whether it is that document."""
+    return named_rows(docs).drop("body")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -281,9 +326,10 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """The documents that name their class, with all their columns."""
-    kept = classes(docs).where("kept").select(F.col("doc_id").alias("_kept")).distinct()
-    return docs.join(kept, docs["doc_id"].cast("bigint").eqNullSafe(F.col("_kept")), "left_semi")
+    """The documents that name their class, with all their columns; rows that repeat one of them are that document."""
+    kept = named_rows(docs).where("kept").select(F.col("doc_id").alias("_kept"), "body").distinct()
+    same = docs["doc_id"].cast("bigint").eqNullSafe(F.col("_kept")) & (F.xxhash64(F.coalesce(docs["text"], F.lit(""))) == F.col("body"))
+    return docs.join(kept, same, "left_semi")
 
 
 SQL = r"""

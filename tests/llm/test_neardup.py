@@ -80,7 +80,7 @@ def test_odd_sketch_estimates_high_similarity(size):
 def test_components_of_a_path_and_empty(spark):
     path = spark.createDataFrame([(i, i + 1) for i in range(40)] + [(100, 101)], "a long, b long")
     for most in (10**6, 10):
-        got = {r.doc_id: r.component for r in neardup.components(path, most).collect()}
+        got = {r.node: r.component for r in neardup.components(path, most).collect()}
         assert got == {i: 0 for i in range(41)} | {100: 100, 101: 100}
     assert neardup.components(path.limit(0)).count() == 0 == neardup.components(path.limit(0), -1).count()
 
@@ -90,3 +90,36 @@ def test_empty_and_keep_one(spark):
     both = docs(spark, ["a b c", "A b  c", None, None, "q"], ids=[5, 3, 9, 10, 11])
     left = neardup.keep_one(both)
     assert left.columns == both.columns and sorted(r.doc_id for r in left.collect()) == [3, 9, 10, 11]
+
+
+def _alternating(n):
+    """The parity sequence of length n over two letters, and its complement."""
+    bits = [bin(i).count("1") & 1 for i in range(n)]
+    return "".join("ab"[b] for b in bits), "".join("ba"[b] for b in bits)
+
+
+def test_patterned_words_stay_apart(spark):
+    x, y = _alternating(1024)
+    got = neardup.classes(docs(spark, [f"{x} A", f"{y} A", f"{x} A", f"{y} {x}"])).orderBy("doc_id").collect()
+    assert [r.component_id for r in got] == [0, 1, 0, 3]
+
+
+def test_texts_of_one_id_are_linked_each(spark):
+    rows = [(1, "a b c d e f g h"), (1, "z y x w v u t s"), (2, "z y x w v u t s r"), (None, "z y x w v u t s r"), (7, "q1 q2 q3 q4 q5"), (8, "q1 q2 q3 q4 q5")]
+    got = neardup.classes(docs(spark, [t for _, t in rows], ids=[i for i, _ in rows])).collect()
+    assert sorted((r.doc_id or 0, r.component_id) for r in got) == [(0, 1), (1, 1), (1, 1), (2, 1), (7, 7), (8, 7)]
+
+
+def test_hot_bucket_over_salts(spark, monkeypatch):
+    """One large group whose members meet their salt's head first, and outsiders of the same buckets."""
+    rnd = random.Random(9)
+    base = [f"w{i}" for i in range(80)]
+    texts = []
+    for k in range(120):
+        w = list(base)
+        for _ in range(rnd.randrange(0, 4) if k % 6 else 14):
+            w[rnd.randrange(len(w))] = f"x{rnd.random()}"
+        texts.append(" ".join(w))
+    monkeypatch.setattr(neardup, "SALTS", 3)
+    monkeypatch.setattr(neardup, "BLOCK", 16)
+    assert [r.component_id for r in neardup.classes(docs(spark, texts)).orderBy("doc_id").collect()] == plain(texts)[1]
