@@ -72,6 +72,11 @@ def width(spark: SparkSession) -> int:
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
 
 
+def text_bytes(docs: DataFrame, column: str = "text") -> int:
+    """Bytes of all texts, counted: chunk numbers follow it, so a chunk does not grow with the input."""
+    return docs.agg(F.sum(F.octet_length(F.col(column).cast("string")))).first()[0] or 0
+
+
 def fold(doc_id: Column, n: int = 5) -> Column:
     """crc32 of the id written as text, modulo ``n`` (a null id counts as the empty text)."""
     return F.crc32(F.coalesce(doc_id.cast("string"), F.lit("")).cast("binary")) % n

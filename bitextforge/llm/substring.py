@@ -3,14 +3,16 @@
 Level 1 looks at windows of half the target length. Of these only anchors travel: the smallest
 fingerprint inside each target window, so equal target windows always send equal anchors and about one
 position in ten is sent. Target windows whose anchor repeats are the candidates of the next level, where
-the doubled window's own fingerprint is compared; what repeats there too is removed. Two independent
-64-bit fingerprints must therefore agree before a window counts as repeated.
+the doubled window is compared by a 128-bit fingerprint; what repeats there too is removed, and no
+candidate is left. Level 1 and level 2 start from different halves of each word's digest.
 
-Documents are dealt once into chunks by hash of the row. Per level each chunk sends, to buckets by
-fingerprint range, its sorted distinct fingerprints with a mark on those that repeat inside it; a
-bucket answers each chunk with one bit per fingerprint. Rows sent by a chunk for one hot passage are one
-fingerprint, whatever the number of copies, and no text or position leaves its chunk. All levels
-are one lazy plan in which the dealt documents are shuffled once and reused.
+Documents are dealt once into chunks of about ``CHUNK`` bytes of text by hash of the row. Per level each
+chunk sends, to buckets by fingerprint range, its sorted distinct fingerprints with a mark on those that
+repeat inside it; a bucket answers each chunk with one bit per fingerprint. The number of chunks and
+buckets follows the counted bytes, so what one task holds does not grow with the input, and there are
+never more messages than fingerprints. Rows sent by a chunk for one hot passage are one fingerprint,
+whatever the number of copies, and no text or position leaves its chunk. All levels are one lazy plan in
+which the dealt documents are shuffled once and reused.
 
 Null and empty texts have no words; repeated rows repeat each other; an empty table gives an empty
 result; a null ``doc_id`` stays null; other columns are ignored.
@@ -23,10 +25,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import arrow_batch, ddl, sha, table, texts, width
+from .common import arrow_batch, ddl, sha, table, text_bytes, texts, width
 from .hashing import Words, groups, sliding
 
 LENGTH = 35
+#: Bytes of text of a chunk, and of the texts whose fingerprints one bucket gathers.
+CHUNK, GATHERED = 4 << 20, 16 << 20
 _U = np.uint64
 _TOP = _U(0xFFFFFFFFFFFFFFFF)
 ASKED = {"bucket": pa.int32(), "chunk": pa.int32(), "level": pa.int32(), "prints": pa.binary(), "marks": pa.binary()}
@@ -35,7 +39,18 @@ REMOVED = {"doc_id": pa.int64(), "n_words": pa.int64(), "n_removed": pa.int64(),
 WITH_TEXT = REMOVED | {"kept_text": pa.string()}
 
 
+def _wide(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """128-bit fingerprints as 16 bytes, in the order of their first halves."""
+    return np.stack([a, b], axis=1).astype(">u8").view("S16").ravel()
+
+
+#: How the fingerprints of each level are stored.
+KINDS = {1: np.dtype("<u8"), 2: np.dtype("S16")}
+
+
 def _bucket(prints: np.ndarray, n: int) -> np.ndarray:
+    if prints.dtype == KINDS[2]:
+        prints = np.ascontiguousarray(prints).view(">u8").reshape(-1, 2)[:, 0].astype(np.uint64)
     return ((prints >> _U(32)) * _U(n) >> _U(32)).astype(np.int64)
 
 
@@ -53,7 +68,7 @@ def _ask(chunk: int, level: int, prints: np.ndarray, marks: np.ndarray, buckets:
 def _answer(asked):
     """For every asking chunk, which of its fingerprints some other chunk sent too or it marked itself."""
     chunks, levels, bucket = (asked.column(c).to_pylist() for c in ("chunk", "level", "bucket"))
-    sent = [np.frombuffer(x, np.uint64) for x in asked.column("prints").to_pylist()]
+    sent = [np.frombuffer(x, KINDS[levels[0]]) for x in asked.column("prints").to_pylist()]
     marks = [np.unpackbits(np.frombuffer(m, np.uint8), count=len(s)).astype(bool) for m, s in zip(asked.column("marks").to_pylist(), sent)]
     every = np.sort(np.concatenate([*sent, *(s[m] for s, m in zip(sent, marks))]))
     twice = np.unique(every[1:][every[1:] == every[:-1]])
@@ -80,53 +95,48 @@ class Chunk:
     """The texts of one chunk and, level by level, what is known of their windows."""
 
     def __init__(self, rows: list[bytes], length: int):
-        self.rows, self.length, self.half = rows, length, (length + 1) // 2
-        self.parts = [(a, b) for a, b in groups(rows)]
-
-    def anchors(self):
-        """Per part: words, fingerprints of half windows, smallest of each target window (or none), selected positions."""
-        for a, b in self.parts:
-            w = Words(self.rows[a:b])
-            ok = w.inside(self.length)
-            h = w.windows(self.half)
-            if not ok.any():
-                yield w, h, ok, np.zeros(0, np.uint64), np.zeros(len(h), bool)
-                continue
-            least = sliding(h, self.length - self.half + 1)
-            seen = np.where(ok, least, _U(0))
-            pad = np.zeros(self.length - self.half, np.uint64)
-            reach = sliding(np.concatenate([pad, seen, pad]), self.length - self.half + 1, np.maximum)
-            yield w, h, ok, least, reach == h
+        self.length, self.half = length, (length + 1) // 2
+        self.parts = [self._anchors(rows[a:b]) for a, b in groups(rows)]
+
+    def _anchors(self, rows: list[bytes]):
+        """Words, whether target windows stay in a text, smallest half window of each, positions of these and their fingerprints."""
+        w = Words(rows)
+        ok, h = w.inside(self.length), w.windows(self.half)
+        if not ok.any():
+            return w, ok, np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.uint64)
+        reach = self.length - self.half + 1
+        least = sliding(h, reach)
+        pad = np.zeros(reach - 1, np.uint64)
+        at = np.flatnonzero(sliding(np.concatenate([pad, np.where(ok, least, _U(0)), pad]), reach, np.maximum) == h)
+        return w, ok, least, at, h[at]
 
     def first(self) -> tuple[np.ndarray, np.ndarray]:
-        picked = [h[sel] for _, h, _, _, sel in self.anchors()]
-        prints, n = np.unique(np.concatenate(picked) if picked else np.zeros(0, np.uint64), return_counts=True)
+        prints, n = np.unique(np.concatenate([np.zeros(0, np.uint64), *(p[4] for p in self.parts)]), return_counts=True)
         return prints, n > 1
 
-    def candidates(self, prints: np.ndarray, repeated: np.ndarray):
-        """Per part: words, first words of candidate windows, fingerprints of those windows."""
+    def narrow(self, prints: np.ndarray, repeated: np.ndarray) -> None:
+        """Keeps, per part, the first words of the windows whose anchor repeats and the windows' fingerprints."""
         good = prints[repeated]
-        for w, h, ok, least, sel in self.anchors():
-            if not len(least) or not len(good):
-                yield w, np.zeros(0, np.int64), np.zeros(0, np.uint64)
-                continue
-            at = np.flatnonzero(sel)
-            i = np.minimum(np.searchsorted(good, h[at]), len(good) - 1)
-            held = np.full(len(h), _TOP)
-            at = at[good[i] == h[at]]
-            held[at] = h[at]
-            where = np.flatnonzero(ok & (sliding(held, self.length - self.half + 1) == least))
-            yield w, where, w.windows(self.length)[where]
-
-    def second(self, prints: np.ndarray, repeated: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        sent = [x for _, _, x in self.candidates(prints, repeated)]
-        p, n = np.unique(np.concatenate(sent) if sent else np.zeros(0, np.uint64), return_counts=True)
+        self.candidates = []
+        for w, ok, least, at, h in self.parts:
+            where, wide = np.zeros(0, np.int64), np.zeros(0, KINDS[2])
+            if len(h) and len(good):
+                kept = good[np.minimum(np.searchsorted(good, h), len(good) - 1)] == h
+                held = np.full(len(w.hash) - self.half + 1, _TOP)
+                held[at[kept]] = h[kept]
+                where = np.flatnonzero(ok & (sliding(held, self.length - self.half + 1) == least))
+                if len(where):
+                    wide = _wide(w.windows(self.length, other=True)[where], w.windows(self.length)[where])
+            self.candidates.append((w, where, wide))
+
+    def second(self) -> tuple[np.ndarray, np.ndarray]:
+        p, n = np.unique(np.concatenate([np.zeros(0, KINDS[2]), *(c[2] for c in self.candidates)]), return_counts=True)
         return p, n > 1
 
-    def removed(self, prints, repeated, doubled, doubled_repeated):
+    def removed(self, doubled: np.ndarray, repeated: np.ndarray):
         """Per text: flags of its words, true where a repeated target window covers them."""
-        good = doubled[doubled_repeated]
-        for w, where, x in self.candidates(prints, repeated):
+        good = doubled[repeated]
+        for w, where, x in self.candidates:
             cover = np.zeros(len(w.hash) + 1, np.int32)
             if len(good) and len(x):
                 i = np.minimum(np.searchsorted(good, x), len(good) - 1)
@@ -146,10 +156,10 @@ def _rows(docs: pa.Table) -> tuple[list, list[bytes]]:
     return ids, raw
 
 
-def repeats(docs: DataFrame, length: int = LENGTH, with_text: bool = False) -> DataFrame:
+def repeats(docs: DataFrame, length: int = LENGTH, with_text: bool = False, chunk_bytes: int = CHUNK, gathered: int = GATHERED) -> DataFrame:
     """Per document: words, removed words, digest of the kept words; ``with_text`` adds the kept words themselves."""
-    parts = width(docs.sparkSession)
-    chunks, buckets = 2 * parts, max(1, parts // 2)  # at most parts squared messages, fewer than fingerprints by far
+    parts, size = width(docs.sparkSession), text_bytes(docs)
+    chunks, buckets = 1 + size // chunk_bytes, 1 + size // gathered
     picked = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text"))
     dealt = picked.withColumn("chunk", F.pmod(F.xxhash64("doc_id", "text"), F.lit(chunks)).cast("int")).repartition(parts, "chunk")
 
@@ -157,19 +167,21 @@ def repeats(docs: DataFrame, length: int = LENGTH, with_text: bool = False) -> D
         c = Chunk(_rows(t)[1], length)
         return pa.Table.from_batches([_ask(key[0].as_py(), 1, *c.first(), buckets)])
 
-    def ask_second(key, t, answers):
-        c = Chunk(_rows(t)[1], length)
+    def narrowed(raw, answers):
+        c = Chunk(raw, length)
         prints, _ = c.first()
-        return pa.Table.from_batches([_ask(key[0].as_py(), 2, *c.second(prints, _repeated(1, prints, answers, buckets)), buckets)])
+        c.narrow(prints, _repeated(1, prints, answers, buckets))
+        return c
+
+    def ask_second(key, t, answers):
+        return pa.Table.from_batches([_ask(key[0].as_py(), 2, *narrowed(_rows(t)[1], answers).second(), buckets)])
 
     def finish(key, t, answers):
         ids, raw = _rows(t)
-        c = Chunk(raw, length)
-        prints, _ = c.first()
-        first = _repeated(1, prints, answers, buckets)
-        doubled, _ = c.second(prints, first)
+        c = narrowed(raw, answers)
+        doubled, _ = c.second()
         out: dict[str, list] = {k: [] for k in (WITH_TEXT if with_text else REMOVED)}
-        for i, text, gone in zip(ids, raw, c.removed(prints, first, doubled, _repeated(2, doubled, answers, buckets))):
+        for i, text, gone in zip(ids, raw, c.removed(doubled, _repeated(2, doubled, answers, buckets))):
             words = text.split()
             n = int(gone.sum())
             kept = b" ".join(w for w, g in zip(words, gone.tolist()) if not g) if n else b" ".join(words)

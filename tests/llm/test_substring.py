@@ -28,7 +28,7 @@ def test_against_plain_counting(spark, n):
         a = rnd.randrange(0, 30)
         texts.append(" ".join(w[:10] + passage[a : a + rnd.randrange(1, 45)] + w[10:]))
     texts += texts[-3:]
-    got = {r.doc_id: r for r in substring.repeats(docs(spark, texts), n).collect()}
+    got = {r.doc_id: r for r in substring.repeats(docs(spark, texts), n, chunk_bytes=300 if n % 2 else 1 << 20, gathered=2000).collect()}
     assert len(got) == len(texts)
     for i, want in enumerate(plain(texts, n)):
         assert (got[i].n_words, got[i].n_removed, got[i].kept_sha256) == want, (i, texts[i][:80])
@@ -45,3 +45,12 @@ def test_documents_are_shuffled_once(spark):
     plan.collect()
     text = plan._jdf.queryExecution().executedPlan().toString()
     assert text.count("ReusedExchange") + text.count("ReusedQueryStage") >= 1 or "Reused" in text
+
+
+def test_patterned_words_do_not_repeat(spark):
+    bits = [bin(i).count("1") & 1 for i in range(1024)]
+    words = ["".join(w[b] for b in bits) for w in ("ab", "ba")]
+    texts = [" ".join(f"{x}{i}" if i % 2 else x for i in range(40)) for x in words] + [" ".join([words[0]] * 20 + [words[k]] + ["z"] * 20) for k in (0, 1)]
+    got = {r.doc_id: r for r in substring.repeats(docs(spark, texts)).collect()}
+    for i, want in enumerate(plain(texts, 35)):
+        assert (got[i].n_words, got[i].n_removed, got[i].kept_sha256) == want
