@@ -6,10 +6,12 @@ order up to ``order`` and a uniform floor; the weights depend on a bucket of the
 context, and expectation-maximisation fits them to the deleted tokens, which are kept as a bounded
 histogram of (bucket, estimates) cells. Scores use the counts of all training documents.
 
-Documents are dealt once into chunks. Each chunk sends its distinct n-grams with their training counts
-to buckets by fingerprint, and gets back the corpus counts in the same order, so a frequent n-gram is one
-entry per chunk and no table of n-grams is broadcast or collected. Totals and weights travel as rows of
-the same lazy plan, in which the dealt documents are shuffled once and reused.
+Documents are dealt once into chunks of about ``CHUNK`` bytes of text. Each chunk sends its distinct
+n-grams with their training counts to buckets by fingerprint, and gets back the corpus counts in the same
+order, so a frequent n-gram is one entry per chunk and no table of n-grams is broadcast or collected. The
+number of chunks and buckets follows the counted bytes: what one task holds does not grow with the input,
+and there are never more messages than n-grams. Totals and weights travel as rows of the same lazy plan,
+in which the dealt documents are shuffled once and reused. N-grams are told apart by 64-bit fingerprints.
 
 Null and empty texts are the end token alone; an empty table gives an empty result; repeated rows count
 each; without deleted tokens the weights are equal; a null id belongs to training or not by the crc of
@@ -18,21 +20,23 @@ the empty text; other columns are ignored.
 
 from __future__ import annotations
 
+import zlib
+
 import numpy as np
 import pyarrow as pa
-import zlib
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ASCII_LOWER, arrow_batch, ddl, table, texts, width
-from .hashing import Words, groups, scramble
+from .common import ASCII_LOWER, arrow_batch, ddl, table, text_bytes, texts, width
+from .hashing import Words, groups, mix
 
 ORDER, FOLDS, HELD_OUT, DELETED_SHARE = 2, 5, 1, 10
 BUCKETS, BINS, STEP = 24, 128, 4.0  # context-frequency buckets; bins of 1/STEP octave for an estimate
 ROUNDS = 60
+#: Bytes of text of a chunk, and of the texts whose n-grams one bucket gathers.
+CHUNK, GATHERED = 8 << 20, 8 << 20
 _U = np.uint64
 _START, _END = _U(0x243F6A8885A308D3), _U(0x13198A2E03707344)
-_A, _B = _U(0xA0761D6478BD642F), _U(0xE7037ED1A0B428DB)
 
 ASKED = {"bucket": pa.int32(), "level": pa.int32(), "chunk": pa.int32(), "prints": pa.binary(), "rest": pa.binary(), "deleted": pa.binary()}
 ANSWERED = {"chunk": pa.int32(), "level": pa.int32(), "bucket": pa.int32(), "counts": pa.binary(), "numbers": pa.list_(pa.float64())}
@@ -65,13 +69,25 @@ class Part:
             before = np.empty_like(tokens)
             before[1:] = self.grams[-1][:-1]
             before[self.starts] = _START
-            self.grams.append(scramble(before * _A + tokens * _B + _U(k)))
+            self.grams.append(mix(before, tokens))
 
 
 def _bucket(prints: np.ndarray, n: int) -> np.ndarray:
     return ((prints >> _U(32)) * _U(n) >> _U(32)).astype(np.int64)
 
 
+def _squeeze(prints: np.ndarray) -> bytes:
+    """Sorted fingerprints as their differences, byte plane by byte plane."""
+    planes = np.diff(prints, prepend=_U(0)).astype("<u8").view(np.uint8).reshape(-1, 8).T
+    return len(prints).to_bytes(4, "little") + pa.compress(planes.tobytes(), codec="zstd", asbytes=True)
+
+
+def _spread(x: bytes) -> np.ndarray:
+    n = int.from_bytes(x[:4], "little")
+    planes = np.frombuffer(pa.decompress(x[4:], decompressed_size=8 * n, codec="zstd", asbytes=True), np.uint8)
+    return np.cumsum(np.ascontiguousarray(planes.reshape(8, n).T).view("<u8").ravel(), dtype=np.uint64)
+
+
 def _pack(x: np.ndarray) -> bytes:
     return pa.compress(x.astype("<u4").tobytes(), codec="zstd", asbytes=True)
 
@@ -129,7 +145,7 @@ class Chunk:
             both = [np.bincount(self.at[k][role == r], minlength=len(g)) for r in (0, 1)]
             cut = self._cut(k)
             out.append(arrow_batch({
-                "bucket": [c[0] for c in cut], "level": [k] * len(cut), "chunk": [chunk] * len(cut), "prints": [g[i:j].tobytes() for _, i, j in cut],
+                "bucket": [c[0] for c in cut], "level": [k] * len(cut), "chunk": [chunk] * len(cut), "prints": [_squeeze(g[i:j]) for _, i, j in cut],
                 "rest": [_pack(both[0][i:j]) for _, i, j in cut], "deleted": [_pack(both[1][i:j]) for _, i, j in cut],
             }, ASKED))
         return out
@@ -139,7 +155,7 @@ class Chunk:
         out = []
         for k, g in enumerate(self.distinct):
             cut = self._cut(k)
-            out.append(arrow_batch({"bucket": [c[0] for c in cut], "level": [k + DELETED] * len(cut), "chunk": [chunk] * len(cut), "prints": [g[i:j].tobytes() for _, i, j in cut], "rest": [None] * len(cut), "deleted": [None] * len(cut)}, ASKED))
+            out.append(arrow_batch({"bucket": [c[0] for c in cut], "level": [k + DELETED] * len(cut), "chunk": [chunk] * len(cut), "prints": [_squeeze(g[i:j]) for _, i, j in cut], "rest": [None] * len(cut), "deleted": [None] * len(cut)}, ASKED))
         return out
 
     def told(self, answers: pa.Table, shift: int) -> tuple[list[np.ndarray], dict[int, np.ndarray]]:
@@ -164,7 +180,7 @@ DELETED = 8  # added to the level of what deleted texts ask
 
 def _merged(asked) -> tuple[np.ndarray, np.ndarray, np.ndarray, list, list]:
     """The bucket's distinct n-grams with their two corpus counts, and who asked what."""
-    prints = [np.frombuffer(x, np.uint64) for x in asked.column("prints").to_pylist()]
+    prints = [_spread(x) for x in asked.column("prints").to_pylist()]
     rests, gone = asked.column("rest").to_pylist(), asked.column("deleted").to_pylist()
     own = [i for i, x in enumerate(rests) if x is not None]
     keys = np.unique(np.concatenate([prints[i] for i in own])) if own else np.zeros(0, np.uint64)
@@ -246,10 +262,10 @@ def learn(cell: np.ndarray, n: np.ndarray, order: int, floor: float, rounds: int
     return weights
 
 
-def scored(docs: DataFrame, order: int = ORDER) -> DataFrame:
+def scored(docs: DataFrame, order: int = ORDER, chunk_bytes: int = CHUNK, gathered: int = GATHERED) -> DataFrame:
     """Per document: fold, token counts, smoothed unigram score and interpolated score (log10)."""
-    parts = width(docs.sparkSession)
-    chunks, buckets = parts, max(1, parts // 3)
+    parts, size = width(docs.sparkSession), text_bytes(docs)
+    chunks, buckets = 1 + size // chunk_bytes, 1 + size // gathered
     picked = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text"))
     dealt = picked.withColumn("chunk", F.pmod(F.xxhash64("doc_id", "text"), F.lit(chunks)).cast("int")).repartition(parts, "chunk")
 

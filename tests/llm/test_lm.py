@@ -18,7 +18,7 @@ def toks(t):
 @pytest.mark.parametrize("order", [2, 3])
 def test_counts_and_probabilities_against_plain(spark, order):
     texts = [*ODD, *("the cat sat on the mat " * (i % 3 + 1) + f"w{i % 7}" for i in range(60))]
-    got = {r.doc_id: r for r in lm.scored(docs(spark, texts), order).collect()}
+    got = {r.doc_id: r for r in lm.scored(docs(spark, texts), order, chunk_bytes=4000, gathered=9000).collect()}
     assert len(got) == len(texts)
     crc = [zlib.crc32(str(i).encode()) for i in range(len(texts))]
     train = [toks(t) for t, c in zip(texts, crc) if c % 5 != 1]
