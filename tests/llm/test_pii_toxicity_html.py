@@ -1,4 +1,6 @@
+import math
 import re
+import time
 
 import numpy as np
 import pytest
@@ -147,6 +149,33 @@ def test_main_text(body, want):
     assert extract.main_text(PAGE % body) == want
 
 
+def test_ratios_choose_the_blocks():
+    """Fused values against their definition, the threshold's effect, and link lists and comments inside an article."""
+    paths, lengths, marks, linked, doubted = [1, 2, 2, 3], [10, 40, 60, 8], [0, 3, 5, 0], [0, 0, 0, 8], [False, False, False, True]
+    length, commas = [10, 50, 50, 8], [0, 4, 4, 0]
+    g = [math.exp(-d * d / 2) for d in range(3)]
+    smooth = lambda v, i: sum(g[abs(i - j)] * v[j] for j in range(4) if abs(i - j) < 3) / sum(g[abs(i - j)] for j in range(4) if abs(i - j) < 3)
+    want = [smooth(length, i) * (1 + smooth(commas, i)) * (0 if i == 3 else 1) for i in range(4)]
+    fused = extract.fused_ratios(paths, lengths, marks, linked, doubted)
+    assert np.allclose(fused, want)
+    value, t = extract.content_paths(paths, fused)
+    assert np.isclose(value[2], (want[1] + want[2]) / 2) and np.isclose(t, min(np.mean(want), 0.5 * np.std(want)))
+    page = PAGE % '<article><h1>Title</h1><p>Long text, with commas and such things. And more of it.</p><ul><li><a href=1>Buy now</a></li><li><a href=2>Links</a></li></ul><p>Second, too.</p><section class="comments"><p>I think, that this is a very long comment, really. It goes on, with many a comma, and stops.</p></section></article>'
+    plain = "Title Long text, with commas and such things. And more of it. Second, too."
+    assert extract.main_text(page) == plain
+    every = extract.main_text(page, strictness=0)
+    assert "Buy now Links" in every and "very long comment" in every and every != plain and plain != extract.main_text(page, penalty=1)
+    box = '<div class="content with-sidebar"><p>Long text, with commas and such things.</p></div><div class="sidebar">Side, words here.</div>'
+    assert extract.main_text(PAGE % box) == "Long text, with commas and such things."
+
+
+def test_reading_is_linear():
+    began = time.time()
+    for page in ("<p>Hi.</p><a " + "b" * 200_000 + '" x>z', "<a x='" * 20_000, "<div>" * 50_000 + "x" + "</span>" * 50_000, "<b>" * 30_000 + "<p>x" * 30_000):
+        extract.main_text(page)
+    assert time.time() - began < 20
+
+
 def test_pages_odd_rows(spark):
     rows = [(1, "u", None), (2, None, ""), (3, "u", "plain &amp; text"), (4, "u", "<p>" * 3000 + "deep"), (5, "u", "<" * 2000), (None, "u", "<p>a</p>")]
     pages = spark.createDataFrame(rows, "page_id long, url string, html string")
