@@ -79,3 +79,22 @@ def test_decontamination_is_the_same_for_one_block_and_many(spark):
     key = lambda r: (str(r[0]), *r[1:])
     assert len(one) == len(texts) and sorted(many, key=key) == sorted(one, key=key)
     assert sorted(len(r[2]) for r in many) == [0, 0, 2, 4, 4]
+
+
+def test_rejected_host_loses_its_good_documents(spark):
+    """A planted host whose documents mostly fail, one too small to be sure of, a null one and good ones."""
+    good = " ".join(f"word{i}" for i in range(60))
+    rows = [(f"bad{i}", "poor", good if i % 10 == 0 else "too few words") for i in range(60)]
+    rows += [(f"tiny{i}", "tiny", good if i else "too few words") for i in range(2)]
+    rows += [(f"n{i}", None, good) for i in range(20)] + [(f"g{i}", f"h{i % 4}", good if i % 12 else "") for i in range(96)]
+    texts = [t for _, _, t in rows]
+    table = docs(spark, texts).drop("source").join(spark.createDataFrame([(i, h) for i, (_, h, _) in enumerate(rows)], "doc_id long, source string"), "doc_id")
+    got = {rows[r.doc_id][0]: r for r in quality.judge(table).collect()}
+    assert not any(got[f"bad{i}"].kept for i in range(60)) and not got["bad0"].base_failed
+    assert got["tiny1"].kept and all(got[f"n{i}"].kept for i in range(20)) and all(got[f"g{i}"].kept == bool(i % 12) for i in range(96))
+    assert {rows[r.doc_id][0] for r in quality.keep(table).collect()} == {k for k, r in got.items() if r.kept}
+    rates = {r.host: r for r in quality.host_rates(quality.measures(table)).collect()}
+    fr = [r.rate for r in rates.values()]
+    m, v = sum(fr) / len(fr), sum((x - sum(fr) / len(fr)) ** 2 for x in fr) / len(fr)
+    st = min(1000, max(1, m * (1 - m) / v - 1))
+    assert abs(rates["poor"].shrunk - (54 + st * m) / (60 + st)) < 1e-12
