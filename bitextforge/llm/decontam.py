@@ -6,7 +6,7 @@ fewer words (but not none) is one window. The automaton reads each document once
 reports are mapped back to word numbers and, for spans, to code points of the original text.
 
 Null texts have no words; empty benchmarks hit nothing; equal windows of several items count for
-each of them; extra columns of either table are ignored. The items are broadcast in blocks of
+each of them; items without an id count as one and are left out of the digest of ids; extra columns of either table are ignored. The items are broadcast in blocks of
 ``block_bytes`` at most; a larger benchmark takes more blocks, scanned one after another over the same
 row, which carries what was hit so far: one row comes back per row, whatever its id.
 """
@@ -44,7 +44,10 @@ def windows(text: bytes, n: int = WINDOW) -> list[bytes]:
 
 def automaton(items: list[bytes], n: int):
     """Built once per worker and set of items; a pattern's value is its length and the items that have it."""
-    key = hashlib.sha256(b"\0".join([str(n).encode(), *items])).digest()
+    told = hashlib.sha256(b"%d" % n)
+    for t in items:
+        told.update(b" %d:" % len(t) + t)
+    key = told.digest()
     if key not in _built:
         owners: dict[bytes, set[int]] = {}
         for k, text in enumerate(items):
@@ -110,16 +113,24 @@ def _carry(batches: Iterator[pa.RecordBatch], items: list[bytes], first: int, n:
             yield pa.RecordBatch.from_arrays([out.column(0), batch.column(batch.schema.get_field_index("text")).cast(pa.string()), out.column(2), out.column(3)], names=["doc_id", "text", "hits", "items"])
 
 
+def blocks_of(items: list[bytes], block_bytes: int) -> list[list[bytes]]:
+    """The items in order, in runs of at most ``block_bytes`` (one item at least)."""
+    blocks: list[list[bytes]] = [[]]
+    size = 0
+    for t in items:
+        if blocks[-1] and size + len(t) > block_bytes:
+            blocks.append([])
+            size = 0
+        blocks[-1].append(t)
+        size += len(t)
+    return blocks
+
+
 def find(docs: DataFrame, benchmark: DataFrame, n: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> tuple[DataFrame, list]:
     """Per document: word count, hit word numbers, item numbers, spans in the text; and the item ids by number."""
     rows = [r for r in benchmark.select("item_id", "text").orderBy("item_id", "text").toLocalIterator() if r[1]]
     ids = [r[0] for r in rows]
-    blocks: list[list[bytes]] = [[]]
-    for r in rows:
-        t = r[1].encode()
-        if blocks[-1] and sum(map(len, blocks[-1])) + len(t) > block_bytes:
-            blocks.append([])
-        blocks[-1].append(t)
+    blocks = blocks_of([r[1].encode() for r in rows], block_bytes)
     docs = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text"))
     first = 0
     for k, block in enumerate(blocks):
@@ -133,14 +144,14 @@ DIGEST = {"doc_id": pa.int64(), "n_words": pa.int64(), "n_hit": pa.int64(), "n_i
 
 
 def digest(found: DataFrame, ids: list) -> DataFrame:
-    names = found.sparkSession.sparkContext.broadcast([str(x) for x in ids])
+    names = found.sparkSession.sparkContext.broadcast([None if x is None else str(x) for x in ids])
 
     def run(batches):
         for b in batches:
             doc, words, hits, items = (b.column(i) for i in range(4))
-            owners = [sorted({names.value[k] for k in x}) for x in items.to_pylist()]
+            owners = [{names.value[k] for k in x} for x in items.to_pylist()]
             hit = [len(x) for x in hits.to_pylist()]
-            yield arrow_batch({"doc_id": doc, "n_words": words, "n_hit": hit, "n_items": [len(x) for x in owners], "items_sha256": [sha(",".join(x).encode()) for x in owners], "contaminated": [h > 0 for h in hit]}, DIGEST)
+            yield arrow_batch({"doc_id": doc, "n_words": words, "n_hit": hit, "n_items": [len(x) for x in owners], "items_sha256": [sha(",".join(sorted(x - {None})).encode()) for x in owners], "contaminated": [h > 0 for h in hit]}, DIGEST)
 
     return found.select("doc_id", "n_words", "hits", "items").mapInArrow(run, ddl(DIGEST))
 
@@ -155,12 +166,7 @@ def clean(docs: DataFrame, benchmark: DataFrame, n: int = WINDOW, max_share: flo
     The verdict is taken row by row in one pass, so neither ids nor their uniqueness matter.
     """
     rows = [r[0].encode() for r in benchmark.select("text").toLocalIterator() if r[0]]
-    blocks: list[list[bytes]] = [[]]
-    for t in rows:
-        if blocks[-1] and sum(map(len, blocks[-1])) + len(t) > BLOCK_BYTES:
-            blocks.append([])
-        blocks[-1].append(t)
-    for block in blocks:
+    for block in blocks_of(rows, BLOCK_BYTES):
         shared = docs.sparkSession.sparkContext.broadcast(block)
 
         def keep(batches, shared=shared):

@@ -1,3 +1,4 @@
+import hashlib
 import re
 from collections import Counter
 
@@ -98,3 +99,11 @@ def test_rejected_host_loses_its_good_documents(spark):
     m, v = sum(fr) / len(fr), sum((x - sum(fr) / len(fr)) ** 2 for x in fr) / len(fr)
     st = min(1000, max(1, m * (1 - m) / v - 1))
     assert abs(rates["poor"].shrunk - (54 + st * m) / (60 + st)) < 1e-12
+
+
+def test_items_are_told_apart_and_may_lack_an_id(spark):
+    assert decontam.automaton([b"a\0b"], 10) is not decontam.automaton([b"a", b"b"], 10)
+    items = spark.createDataFrame([(None, "red green blue"), (10, "one two three"), (9, "one two three")], "item_id long, text string")
+    got = decontam.digest(*decontam.find(docs(spark, ["x red green blue one two three y"]), items)).first()
+    assert (got.n_hit, got.n_items, got.items_sha256) == (6, 3, hashlib.sha256(b"10,9").hexdigest())
+    assert decontam.blocks_of([b"aa", b"b", b"cccc", b"d"], 3) == [[b"aa", b"b"], [b"cccc"], [b"d"]]
