@@ -41,6 +41,12 @@ def drop_by_id(seg: DataFrame, held: DataFrame, key: str) -> DataFrame:
     return seg.join(held.select(key).distinct(), key, "left_anti")
 
 
+def _containing(seg: DataFrame, talk: str, items: list[str]) -> DataFrame:
+    """Ids of the talks with one of the texts; the list travels as a literal."""
+    listed = F.array(*map(F.lit, items))
+    return seg.where(F.exists(listed, lambda x: F.contains(F.col("text"), x))).select(talk)
+
+
 def talks_with(seg: DataFrame, held: DataFrame, talk: str = "doc_id", mode: str = "contains", n: int = 8, min_hits: int = 1) -> DataFrame:
     """Ids of the talks that hold held-out text.
 
@@ -51,18 +57,22 @@ def talks_with(seg: DataFrame, held: DataFrame, talk: str = "doc_id", mode: str
     if mode == "exact":
         return seg.join(held.select("text").distinct(), "text", "left_semi").select(talk).distinct()
     if mode == "contains":
-        items = [r[0] for r in held.select("text").where("text is not null and text <> ''").distinct().limit(LIST_ITEMS + 1).collect()]
-        if len(items) <= LIST_ITEMS:
-            if not items:
-                return seg.select(talk).limit(0)
-            listed = F.array(*map(F.lit, sorted(items)))
-            return seg.where(F.exists(listed, lambda x: F.contains(F.col("text"), x))).select(talk).distinct()
+        texts = held.select("text").where("text is not null and text <> ''").distinct()
+        few = texts.limit(LIST_ITEMS + 1).count() <= LIST_ITEMS
+        # texts too short for an inner run of words are looked for as they are, a bounded list at a time
+        listed = texts if few else texts.where(F.size(words("text")) < 8)
+        found, block = seg.select(talk).limit(0), []
+        for r in listed.orderBy("text").toLocalIterator():
+            block.append(r[0])
+            if len(block) == LIST_ITEMS:
+                found, block = found.union(_containing(seg, talk, block)), []
+        found = (found.union(_containing(seg, talk, block)) if block else found).distinct()
+        if few:
+            return found
         # a verbatim passage brings its inner words along unbroken: join on an inner run of them, then check
         run = F.array_join(F.slice(words("text"), 2, 6), " ")
         keyed = held.where(F.size(words("text")) >= 8).select(F.col("text").alias("held_text"), run.alias("g"))
-        if not held.where(F.size(words("text")) < 8).isEmpty():
-            raise ValueError("a large held-out set needs texts of eight words or more for mode 'contains'")
-        return seg.select(talk, "text", F.explode(ngrams(words("text"), 6)).alias("g")).join(keyed, "g").where(F.contains("text", "held_text")).select(talk).distinct()
+        return seg.select(talk, "text", F.explode(ngrams(words("text"), 6)).alias("g")).join(keyed, "g").where(F.contains("text", "held_text")).select(talk).union(found).distinct()
     grams = held.select(F.explode(ngrams(words("text"), n)).alias("g")).distinct()
     own = seg.select(talk, F.explode(ngrams(words("text"), n)).alias("g"))
     return own.join(grams, "g", "left_semi").groupBy(talk).agg(F.countDistinct("g").alias("hits")).where(F.col("hits") >= min_hits).select(talk)

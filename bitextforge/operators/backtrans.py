@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.text import tokenize
+from .durable import durable
 from .lexicon import NULL
 
 
@@ -20,27 +21,31 @@ class Translator(Protocol):
 
 
 class Lexical:
-    """Word-by-word best translation of a pruned lexicon (bounded by ``most`` source words, the commonest first)."""
+    """Word-by-word best translation of a pruned lexicon.
+
+    A lexicon of up to ``most`` source words, counted, travels to the tasks; a larger one is joined by word.
+    """
 
     def __init__(self, lexicon: DataFrame, most: int = 1_000_000):
-        best = lexicon.where(F.col("s") != NULL).groupBy("s").agg(F.min_by("t", F.struct(-F.round("p", 9), F.col("t"))).alias("t"))
-        self.table = {r.s: r.t for r in best.limit(most).toLocalIterator()}
+        self.best = lexicon.where(F.col("s") != NULL).groupBy("s").agg(F.min_by("t", F.struct(-F.round("p", 9), F.col("t"))).alias("t"))
+        self.table = {r.s: r.t for r in self.best.toLocalIterator()} if self.best.limit(most + 1).count() <= most else None
+
+    def __getstate__(self):
+        return {"table": self.table}
 
     def translate(self, texts: list[str]) -> list[str]:
         return [" ".join(self.table.get(w, w) for w in t.split()) for t in texts]
 
 
-class Ensemble:
+class Ensemble(Lexical):
     """Average of several lexicons' distributions, then the best word."""
 
-    def __init__(self, *lexicons: DataFrame):
+    def __init__(self, *lexicons: DataFrame, most: int = 1_000_000):
         both = None
         for x in lexicons:
             both = x if both is None else both.unionByName(x)
         mean = both.groupBy("s", "t").agg((F.sum("p") / len(lexicons)).alias("p"))
-        self.table = Lexical(mean).table
-
-    translate = Lexical.translate
+        super().__init__(mean, most)
 
 
 class External:
@@ -57,8 +62,18 @@ class External:
         return out
 
 
+def translate_by_join(df: DataFrame, best: DataFrame, col: str, out: str) -> DataFrame:
+    """Adds ``out``: each blank-separated word replaced by its best translation (s, t), for lexicons too large for a task."""
+    rows = durable(df.withColumn("_row", F.monotonically_increasing_id()), "untranslated")
+    toks = rows.select("_row", F.posexplode(F.filter(F.split(F.coalesce(F.col(col), F.lit("")), r"\s+"), lambda x: x != "")).alias("i", "s"))
+    put = toks.join(best, "s", "left").groupBy("_row").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("i", F.coalesce("t", "s").alias("t")))), lambda x: x["t"]), " ").alias("_made"))
+    return rows.join(put, "_row", "left").withColumn(out, F.coalesce("_made", F.lit(""))).drop("_row", "_made")
+
+
 def translate(df: DataFrame, translator: Translator, col: str, out: str) -> DataFrame:
-    """Adds ``out``; map-only, the other columns travel along."""
+    """Adds ``out``; map-only unless a lexicon is too large, the other columns travel along."""
+    if isinstance(translator, Lexical) and translator.table is None:
+        return translate_by_join(df, translator.best, col, out)
     shared = df.sparkSession.sparkContext.broadcast(translator)
 
     @F.pandas_udf("string")
@@ -68,9 +83,12 @@ def translate(df: DataFrame, translator: Translator, col: str, out: str) -> Data
     return df.withColumn(out, run(F.col(col)))
 
 
-def run(helper_en: DataFrame, selected: DataFrame, translator: Translator, lr: str = "es", tgt: str = "en") -> DataFrame:
-    """In-domain helper-English pairs and the selected ones, with synthetic low-resource sources; English is real."""
-    both = helper_en.unionByName(selected, allowMissingColumns=True).withColumn("src", F.array_join(tokenize(F.lower("src")), " "))
+def run(helper_en: DataFrame, selected: DataFrame, translator: Translator, lr: str = "es", tgt: str = "en", pivot: bool = True) -> DataFrame:
+    """In-domain helper-English pairs and the selected ones, with synthetic low-resource sources; English is real.
+
+    The helper side is translated; without ``pivot`` the English side is, by a translator out of English.
+    """
+    both = helper_en.unionByName(selected, allowMissingColumns=True).withColumn("src", F.array_join(tokenize(F.lower("src" if pivot else "tgt")), " "))
     return translate(both, translator, "src", "src").withColumn("src_lang", F.lit(lr)).withColumn("tgt_lang", F.lit(tgt)).withColumn("origin", F.lit("backtranslated"))
 
 

@@ -2,8 +2,9 @@
 
 A unit is a surface piece; its symbols are its characters, the last with an end mark. The best pair has
 the highest weighted count, ties to the smaller (left, right). ``learn`` is exact and works on distinct
-units in one task with an index from pairs to units, so its input is the vocabulary, never the corpus;
-``learn_rounds`` does the same as one aggregation per merge.
+units in one task with an index from pairs to units, so its input is the vocabulary, never the corpus.
+``learn_by_rounds`` gives the same merges by one aggregation each, for few merges over very many units;
+its ``batch`` takes several pairs without a common symbol a round, which is near but not equal to it.
 """
 
 from __future__ import annotations
@@ -15,7 +16,9 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.text import shifted
 from ..schema import DEFAULTS
+from .durable import durable
 
 END = "</u>"
 MARK = "@@"
@@ -91,6 +94,41 @@ def learn(units: DataFrame, merges: int = DEFAULTS.merges, min_n: int = 2) -> Da
     return units.groupBy("unit").agg(F.sum("n").alias("n")).groupBy(F.lit(0).alias("all")).applyInPandas(run, MODEL)
 
 
+def learn_by_rounds(units: DataFrame, merges: int, min_n: int = 2, batch: int = 1) -> DataFrame:
+    """(rank, left, right, n): the best pair of each round by aggregation, no task holds the vocabulary.
+
+    ``batch`` pairs of a round that share no symbol are taken at once, best first.
+    """
+    spark = units.sparkSession
+    last = F.size("symbols") - 1
+    state = units.where("unit <> ''").groupBy("unit").agg(F.sum("n").alias("n")).withColumn("symbols", F.filter(F.split("unit", ""), lambda c: c != ""))
+    state = durable(state.select("n", F.transform("symbols", lambda x, i: F.when(i == last, F.concat(x, F.lit(END))).otherwise(x)).alias("symbols")), "bpe")
+    rows: list[tuple[int, str, str, int]] = []
+    while len(rows) < merges:
+        pair = F.explode(shifted("symbols", 2)).alias("p")
+        counts = state.where(F.size("symbols") > 1).select("n", pair).groupBy(F.col("p.0").alias("left"), F.col("p.1").alias("right")).agg(F.sum("n").alias("n")).where(F.col("n") >= min_n)
+        best = counts.orderBy(F.desc("n"), "left", "right").limit(4 * batch).collect()
+        used: set[str] = set()
+        chosen = []
+        for r in best:
+            if len(chosen) < min(batch, merges - len(rows)) and not {r.left, r.right} & used:
+                chosen.append((r.left, r.right))
+                used |= {r.left, r.right}
+                rows.append((len(rows) + 1, r.left, r.right, r.n))
+        if not chosen:
+            break
+
+        def run(batches, chosen=tuple(chosen)):
+            for pdf in batches:
+                for a, b in chosen:
+                    pdf["symbols"] = [merge_symbols(tuple(s), a, b) for s in pdf["symbols"]]
+                pdf["symbols"] = [list(s) for s in pdf["symbols"]]
+                yield pdf
+
+        state = durable(state.mapInPandas(run, "n bigint, symbols array<string>"), "bpe")
+    return spark.createDataFrame(rows, MODEL)
+
+
 def apply_local(unit: str, ranks: dict[tuple[str, str], int]) -> list[str]:
     s = split_unit(unit)
     while len(s) > 1:
@@ -102,8 +140,8 @@ def apply_local(unit: str, ranks: dict[tuple[str, str], int]) -> list[str]:
 
 
 def segment_units(units: DataFrame, model: DataFrame) -> DataFrame:
-    """(unit, pieces) of the distinct units; the merges (bounded by their number) are broadcast."""
-    rows = model.orderBy("rank").limit(4 * DEFAULTS.merges).collect()
+    """(unit, pieces) of the distinct units; the merges, as many as were asked of ``learn``, are broadcast."""
+    rows = model.orderBy("rank").collect()
     shared = units.sparkSession.sparkContext.broadcast({(r.left, r.right): r["rank"] for r in rows})
 
     def run(batches):

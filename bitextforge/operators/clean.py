@@ -17,8 +17,9 @@ def dedup(bt: DataFrame, on: tuple[str, ...] = ("src", "tgt"), key: str = "pair_
     """
     norm = (lambda c: F.regexp_replace(F.trim(F.lower(F.coalesce(c, F.lit("")))), r"\s+", " ")) if mode == "normalised" else (lambda c: F.coalesce(c, F.lit("")))
     digest = F.md5(F.concat_ws("\x1f", *(norm(F.col(c)) for c in on)))
-    keep = bt.select(digest.alias("h"), F.col(key).alias("k")).groupBy("h").agg(F.min("k").alias(key)).select(key)
-    return bt.join(keep, key, "left_semi")
+    keep = bt.select(digest.alias("h"), F.col(key).alias("k")).groupBy("h").agg(F.min("k").alias(key))
+    # the digest is part of the join, so another text under the same key goes with its own group
+    return bt.join(keep, bt[key].eqNullSafe(keep[key]) & (digest == keep["h"]), "left_semi")
 
 
 def shallow_rules(d: Defaults = DEFAULTS, src: str = "src", tgt: str = "tgt", detected: tuple[Column, Column] | None = None, langs: tuple[str, str] = ("src_lang", "tgt_lang")) -> dict[str, Column]:

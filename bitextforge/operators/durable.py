@@ -9,11 +9,13 @@ from pyspark.sql import DataFrame
 
 
 def durable(df: DataFrame, name: str = "step") -> DataFrame:
-    """``df`` written once and read back; the folder is the session's, a private one only where it names none."""
+    """``df`` written once and read back; the folder is the session's, a private one only where it names none and one machine is all."""
     spark = df.sparkSession
     sc = spark.sparkContext
     where = spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if not where:
+        if not sc.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="bitextforge-"))
         where = sc.getCheckpointDir()
     path = f"{where.rstrip('/')}/bitextforge-{name}-{uuid.uuid4().hex}"

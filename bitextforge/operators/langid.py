@@ -35,19 +35,20 @@ def train(seg: DataFrame, orders: tuple[int, ...] = ORDERS, min_n: int = 1) -> D
 
 
 class Detector:
-    """Add-one naive Bayes over n-grams; its table is bounded by ``MOST`` grams, the commonest."""
+    """Add-one naive Bayes over n-grams; a model of more than ``MOST`` grams, counted, is refused: prune it or use ``detect_by_join``."""
 
-    MOST = 500_000
+    MOST = 2_000_000
 
     def __init__(self, model: DataFrame, orders: tuple[int, ...] = ORDERS, margin: float = DEFAULTS.langid_margin, letters: int = DEFAULTS.langid_letters):
         self.orders, self.margin, self.letters = orders, margin, letters
         totals = {r.lang: r.n for r in model.groupBy("lang").agg(F.sum("n").alias("n")).collect()}
         types = model.select("gram").distinct().count()
+        if types > self.MOST:
+            raise ValueError(f"{types} n-grams are too many for a task: train with a higher min_n or use detect_by_join")
         self.langs = sorted(totals)
         wide = model.groupBy("gram").pivot("lang", self.langs).agg(F.first("n")).fillna(0)
-        best = wide.withColumn("_all", sum((F.col(f"`{x}`") for x in self.langs), F.lit(0))).orderBy(F.desc("_all"), "gram").limit(self.MOST).drop("_all")
         self.floor = [-math.log(totals[x] + types) for x in self.langs]
-        self.table = {r[0]: [math.log(n + 1) for n in r[1:]] for r in best.toLocalIterator()}
+        self.table = {r[0]: [math.log(n + 1) for n in r[1:]] for r in wide.toLocalIterator()}
 
     def one(self, text: str | None) -> tuple:
         score, seen = [0.0] * len(self.langs), 0

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from ..functions import rules
 from ..functions.text import tokenize
+from ..schema import DEFAULTS
 from .durable import durable
 from .select import matched_sample
 
@@ -83,9 +84,14 @@ class Aligner:
         return bt.join(self.score(bt, key).where(F.col("p_aligned") >= threshold).select(key), key, "left_semi")
 
 
-def train(bt: DataFrame, iters: int = 3, most: int = 20_000) -> Aligner:
-    """Lexicons from a sample of at most about ``most`` short pairs (a bounded training set), then the classifier."""
-    short = bt.where((F.size(tokenize("src")) <= 40) & (F.size(tokenize("tgt")) <= 40))
-    some = durable(matched_sample(short, most, "pair_id"), "sample")
-    swapped = some.select("pair_id", F.col("tgt").alias("src"), F.col("src").alias("tgt"))
-    return Aligner(ibm1(some, iters), ibm1(swapped, iters)).fit(some, shuffle_negatives(some))
+def within(bt: DataFrame, most: int = DEFAULTS.max_tokens) -> DataFrame:
+    """Pairs of which neither side passes the published length limit; the lexicon's pair counts grow with the product of both."""
+    return bt.where((F.size(tokenize("src")) <= most) & (F.size(tokenize("tgt")) <= most))
+
+
+def train(bt: DataFrame, iters: int = 3, sample: int = 20_000) -> Aligner:
+    """Lexicons from all pairs within the length limit; the classifier is fitted on at most ``sample`` of them and their negatives."""
+    every = durable(within(bt), "aligned")
+    swapped = every.select("pair_id", F.col("tgt").alias("src"), F.col("src").alias("tgt"))
+    some = durable(matched_sample(every, sample, "pair_id"), "sample")
+    return Aligner(ibm1(every, iters), ibm1(swapped, iters)).fit(some, shuffle_negatives(some))

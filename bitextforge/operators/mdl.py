@@ -134,11 +134,30 @@ def segment(vocab: DataFrame, model: Model, cap: int = DEFAULTS.morph_cap, own:
     return words.mapInPandas(run, "word string, morphs array<string>")
 
 
-def train(vocab: DataFrame, annotated: DataFrame | None = None, alpha: float = DEFAULTS.mdl_alpha, beta: float = DEFAULTS.mdl_beta, count_mode: str = "log", epsilon: float = DEFAULTS.mdl_epsilon, rounds: int = DEFAULTS.mdl_rounds, algo: str = "viterbi_batch", cap: int = DEFAULTS.morph_cap) -> Model:
+def _seeds(work: DataFrame, alpha: float) -> DataFrame:
+    """(m, w): all types, and the prefixes and suffixes of two to six letters that several types share: without them no split is ever cheaper than the whole word."""
+    parts = F.expr("flatten(transform(sequence(2, least(length(word) - 2, 6)), i -> array(right(word, i), left(word, i))))")
+    short = work.where(F.length("word") >= 4).select(F.explode(parts).alias("m")).select("m", F.lit(0.01 * alpha).alias("w"))
+    return work.select(F.col("word").alias("m"), (F.col("w") * alpha).alias("w")).unionByName(short).groupBy("m").agg(F.sum("w").alias("w")).where(F.col("w") >= 0.015 * alpha)
+
+
+def _collected(counts: DataFrame, fixed: Counter, most: int) -> Counter:
+    """The lexicon on the driver, the fixed counts added; its size is counted before it is fetched."""
+    kept = durable(counts, "lexicon")
+    if kept.limit(most + 1).count() > most:
+        raise ValueError(f"more than {most} morphs: leave out the rarest types")
+    out = Counter(fixed)
+    for r in kept.toLocalIterator():
+        out[r.m] += float(r.w)
+    return out
+
+
+def train(vocab: DataFrame, annotated: DataFrame | None = None, alpha: float = DEFAULTS.mdl_alpha, beta: float = DEFAULTS.mdl_beta, count_mode: str = "log", epsilon: float = DEFAULTS.mdl_epsilon, rounds: int = DEFAULTS.mdl_rounds, algo: str = "viterbi_batch", cap: int = DEFAULTS.morph_cap, most: int = 5_000_000) -> Model:
     """Semi-supervised lexicon from (word, n) and fixed splits (word, morphs); the round of least cost is returned.
 
-    Each round splits all types under the current costs in parallel and recounts; the driver sees the
-    lexicon, one row per morph, and never the words. ``recursive_split`` searches in one task instead.
+    Each round splits all types under the current costs in parallel and recounts; seeds and counts are
+    summed on the cluster. The driver sees the lexicon alone, one row per morph, and refuses more than ``most``
+    of them (leave out the rarest types then). ``recursive_split`` searches in one task instead.
     """
     types = vocab.groupBy("word").agg(F.sum("n").alias("n")).where("word <> ''")
     chars = char_costs(types)
@@ -151,22 +170,13 @@ def train(vocab: DataFrame, annotated: DataFrame | None = None, alpha: float = D
     work = durable(weighted, "types")
     if algo == "recursive_split":
         return _recursive(work, fixed, chars, alpha)
-    counts = Counter(fixed)
-    for r in work.toLocalIterator():
-        counts[r.word] += alpha * r.w
-        # frequent prefixes and suffixes seed the lexicon, else no split is ever cheaper than the whole word
-        for i in range(2, min(len(r.word) - 1, 7)):
-            counts[r.word[-i:]] += 0.01 * alpha
-            counts[r.word[:i]] += 0.01 * alpha
-    counts = Counter({m: c for m, c in counts.items() if c >= 0.015 * alpha or m in fixed})
+    counts = _collected(_seeds(work, alpha), fixed, most)
     best = (math.inf, Model(dict(counts), chars))
     last = math.inf
     for _ in range(rounds):
         split = segment(work.withColumn("own", F.col("w") * alpha), Model(dict(counts), chars), cap, "own").join(work, "word")
         new = split.select(F.explode("morphs").alias("m"), (F.col("w") * alpha).alias("w")).groupBy("m").agg(F.sum("w").alias("w"))
-        counts = Counter(fixed)
-        for r in new.toLocalIterator():
-            counts[r.m] += float(r.w)
+        counts = _collected(new, fixed, most)
         if not counts:
             return Model({"": 1.0}, chars)
         model = Model(dict(counts), chars)
@@ -189,11 +199,10 @@ def _recursive(work: DataFrame, fixed: Counter, chars: dict[str, float], alpha:
         for w in splits:
             counts[w] += weight[w]
 
-        def total() -> float:
-            return sum(counts.values())
+        size = sum(counts.values())  # kept up to date, so that a price costs no more than a look-up
 
         def price(m: str, n: float) -> float:
-            t = total() + n
+            t = size + n
             c = counts.get(m, 0.0)
             return -n * math.log((c + n) / t) + (form_cost(m, chars) if c <= 0 else 0.0)
 
@@ -209,11 +218,13 @@ def _recursive(work: DataFrame, fixed: Counter, chars: dict[str, float], alpha:
             for w in splits:
                 for m in splits[w]:
                     counts[m] -= weight[w]
+                    size -= weight[w]
                     if counts[m] <= 1e-9:
                         del counts[m]
                 splits[w] = best(w, weight[w])
                 for m in splits[w]:
                     counts[m] += weight[w]
+                    size += weight[w]
         return pd.DataFrame({"m": list(counts), "w": list(counts.values())})
 
     rows = work.groupBy(F.lit(0).alias("all")).applyInPandas(run, "m string, w double").collect()

@@ -63,12 +63,12 @@ def assemble(parts: list[Part], cap: int = DEFAULTS.max_tokens, seed: str = "m")
     return whole.withColumn("order_key", draw("pair_id", seed)).repartition("order_key").sortWithinPartitions("order_key", "copy")
 
 
-def token_batches(df: DataFrame, budget: int = DEFAULTS.batch_tokens, tokens: str = "tgt_n", key: str = "pair_id", shards: int = 16, bucket: int = 10) -> DataFrame:
+def token_batches(df: DataFrame, budget: int = DEFAULTS.batch_tokens, tokens: str = "tgt_n", key: str = "pair_id", shards: int = 16, bucket: int = 10, shard: Column | None = None) -> DataFrame:
     """Adds ``batch_id``: rows of similar length fill batches of about ``budget`` target tokens.
 
     The running sum is per (length bucket, shard), so no task orders the whole corpus.
     """
-    shard = F.pmod(F.crc32(F.col(key).cast("string").cast("binary")), F.lit(shards))
+    shard = shard if shard is not None else F.pmod(F.crc32(F.col(key).cast("string").cast("binary")), F.lit(shards))
     w = Window.partitionBy("bucket", "shard").orderBy(tokens, key).rowsBetween(Window.unboundedPreceding, 0)
     placed = df.withColumn("bucket", F.floor((F.col(tokens) - 1) / bucket)).withColumn("shard", shard).withColumn("upto", F.sum(tokens).over(w))
     return placed.withColumn("batch_id", F.concat_ws("-", "bucket", "shard", F.floor((F.col("upto") - 1) / budget))).drop("upto", "bucket", "shard")

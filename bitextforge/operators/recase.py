@@ -1,10 +1,7 @@
-"""Recasing: most frequent form of a word, or a bigram Viterbi over the forms seen; sentence starts are capitalised."""
+"""Recasing: most frequent form of a word, or the form most likely after the previous word; sentence starts are capitalised."""
 
 from __future__ import annotations
 
-import math
-
-import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -34,31 +31,19 @@ def apply_unigram(seg: DataFrame, model: DataFrame, key: str = "seg_id", col: st
     return t.select(key, F.struct("i", put.alias("f")).alias("x")).groupBy(key).agg(F.transform(F.array_sort(F.collect_list("x")), lambda x: x["f"]).alias("tokens"))
 
 
-def apply_context(seg: DataFrame, model: DataFrame, key: str = "seg_id", col: str = "tokens", most: int = 1_000_000) -> DataFrame:
-    """(key, tokens) by the best path over forms given the previous word; words of one form need no table and are left out of it."""
-    many = model.groupBy("lc").agg(F.countDistinct("form").alias("k")).where("k > 1").select("lc")
-    table: dict = {}
-    for r in model.join(many, "lc", "left_semi").orderBy(F.desc("n")).limit(most).toLocalIterator():
-        table.setdefault(r.lc, {}).setdefault(r.form, {})[r.prev_lc] = r.n
-    single = {r.lc: r.form for r in unigram(model.join(many, "lc", "left_anti")).where("lc <> form").limit(most).toLocalIterator()}
-    shared = seg.sparkSession.sparkContext.broadcast((table, single))
-
-    def best(words: list[str]) -> list[str]:
-        t, one = shared.value
-        out = []
-        for i, w in enumerate(words):
-            forms = t.get(w)
-            if forms:
-                prev = words[i - 1] if i else ""
-                score = lambda f: math.log(1 + 4 * forms[f].get(prev, 0)) + math.log(1 + sum(forms[f].values()))  # noqa: E731, B023
-                w = min(forms, key=lambda f: (-score(f), f))
-            else:
-                w = one.get(w, w)
-            out.append(w[:1].upper() + w[1:] if i == 0 else w)
-        return out
-
-    def run(batches):
-        for pdf in batches:
-            yield pd.DataFrame({key: pdf[key], "tokens": [best(list(x)) for x in pdf[col]]})
-
-    return seg.select(key, col).mapInPandas(run, f"{key} {seg.schema[key].dataType.simpleString()}, tokens array<string>")
+def apply_context(seg: DataFrame, model: DataFrame, key: str = "seg_id", col: str = "tokens") -> DataFrame:
+    """(key, tokens): the form most likely after the previous word (by its lowercase), words of one form in that form.
+
+    Tokens are joined to the forms of their word and these to the counts after the previous word, so
+    no table is held by a task, whatever its size.
+    """
+    forms = model.groupBy("lc", "form").agg(F.sum("n").alias("total"))
+    after = model.groupBy("lc", "form", F.col("prev_lc").alias("prev")).agg(F.sum("n").alias("n"))
+    t = seg.select(key, F.posexplode(col).alias("i", "lc"), col).withColumn("prev", F.when(F.col("i") > 0, F.get(col, F.col("i") - 1)).otherwise("")).drop(col)
+    seen = t.select("lc", "prev").distinct().join(forms, "lc").join(after, ["lc", "form", "prev"], "left")
+    score = F.round(F.log(1 + 4 * F.coalesce("n", F.lit(0))) + F.log(1 + F.col("total")), 9)
+    best = seen.groupBy("lc", "prev").agg(F.min_by("form", F.struct(-score, F.col("form"))).alias("form"))
+    put = t.join(best, ["lc", "prev"], "left").withColumn("form", F.coalesce("form", "lc"))
+    shown = F.when(F.col("i") == 0, F.concat(F.upper(F.substring("form", 1, 1)), F.substring("form", 2, 1_000_000))).otherwise(F.col("form"))
+    made = put.groupBy(key).agg(F.transform(F.array_sort(F.collect_list(F.struct("i", shown.alias("f")))), lambda x: x["f"]).alias("_made"))
+    return seg.select(key).join(made, key, "left").select(key, F.coalesce("_made", F.array().cast("array<string>")).alias("tokens"))

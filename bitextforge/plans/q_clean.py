@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 from ..functions import rules
 from ..functions.text import tokenize
 from ..operators import acquire, clean
+from ..operators.durable import durable
 from . import fixtures as fx
 
 QUERIES, ORACLES = {}, {}
@@ -137,7 +138,7 @@ k as (select ok.* from ok join one using (pair_id))
 select domain pair, 'raw' stage, count(*) n, 1.0::double kept_share from bt group by 1 union all
 select k.domain, 'clean', count(*), round(count(*) / any_value(r.n), 6) from k join (select domain, count(*) n from bt group by 1) r using (domain) group by 1""")
 def _(spark, d):
-    bt = fx.bitext(spark, d, "es", "en")
+    bt = durable(fx.bitext(spark, d, "es", "en"), "bitext")
     return acquire.funnel({"raw": bt, "clean": clean.shallow(bt)}, "domain")
 
 
@@ -152,5 +153,5 @@ k as (select * from dd where {_NO_SHALLOW} and not regexp_matches(src || ' ' ||
 select flaw pair, 'raw' stage, count(*) n, 1.0::double kept_share from fl group by 1 union all select flaw, 'dedup', count(*), round(count(*)/any_value(r.n),6) from dd join (select flaw, count(*) n from fl group by 1) r using (flaw) group by 1
 union all select flaw, 'rules', count(*), round(count(*)/any_value(r.n),6) from k join (select flaw, count(*) n from fl group by 1) r using (flaw) group by 1""")
 def _(spark, d):
-    bt = fx.plant_flaws(fx.bitext(spark, d, "fr", "en"), "src")
+    bt = durable(fx.plant_flaws(fx.bitext(spark, d, "fr", "en"), "src"), "flawed")
     return acquire.funnel({"raw": bt, "dedup": clean.dedup(bt), "rules": clean.aggressive(bt)}, "flaw")

@@ -6,7 +6,9 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from ..functions.text import tokenize, words
+from ..schema import DEFAULTS
 from ..operators import bpe, metrics, mix, monitor, ngram, select
+from ..operators.durable import durable
 from . import fixtures as fx
 
 QUERIES, ORACLES = {}, {}
@@ -79,7 +81,7 @@ def _p_sql(lm: str, h: str, t: str, alias: str) -> tuple[str, str]:
 
 def _english(spark, d):
     good = fx.read(spark, d, "labels").where("quality = 1").select("doc_id").distinct()
-    en = fx.segments(spark, d).where("lang = 'en'").withColumn("tokens", words("text"))
+    en = durable(fx.segments(spark, d).where("lang = 'en'").withColumn("tokens", words("text")), "english")
     return en.join(good, "doc_id", "left_semi"), en.join(good, "doc_id", "left_anti")
 
 
@@ -118,7 +120,7 @@ _CED = f"with {POOL}, {_lm_sql('a', 'inn')}, {_lm_sql('b', 'samp')}, {_EV}, ced
 
 def _ranked(spark, d):
     _, pool, a, b = _models(spark, d)
-    return select.ced(pool, a, b).select("seg_id", F.round("ced", 6).alias("ced"))
+    return durable(select.ced(pool, a, b).select("seg_id", F.round("ced", 6).alias("ced")), "ranked")
 
 
 @query("ced_rank", _CED + " select seg_id, ced from ced")
@@ -138,12 +140,20 @@ def _(spark, d):
     return select.matched_sample(pool, inside.count()).select("seg_id")
 
 
-@query("recall_at_n", f"""with {POOL}, allw as (select good, row_number() over (order by len(w), seg_id) r from tk), t as (select count(*) c, sum(good::int) g from allw)
+_EVK = "ev as materialized (select seg_id, coalesce(y[i-1], '<s>') h, y[i] t from (select seg_id, list_append(w, '</s>') y from tk), unnest(range(1, len(y)+1)) u(i))"
+_CED_ALL = f"with {POOL}, tr as (select * from inn where seg_id % 2 = 0), smp as (select * from pool order by substr(md5('s' || cast(seg_id as varchar)),1,13), seg_id limit (select count(*) from tr)), {_lm_sql('a', 'tr')}, {_lm_sql('b', 'smp')}, {_EVK}, ced as materialized (select seg_id, round(sum(ln({_P2}) - ln({_P}))/count(*), 6) ced from ev e {_J} {_J2} group by 1)"
+
+
+@query("recall_at_n", _CED_ALL + """, allw as (select good, row_number() over (order by ced, seg_id) r from ced join tk using (seg_id) where not (good and seg_id % 2 = 0)), t as (select count(*) c, sum(good::int) g from allw)
 select s::double as share, cast(floor(c*s) as bigint) n, round(sum((good and r <= floor(c*s))::int) / any_value(g), 6) recall from allw, t, (values (0.1),(0.25),(0.5)) v(s) group by s, c""")
 def _(spark, d):
+    # the in-domain half that trains the model is not ranked
     inside, pool = _english(spark, d)
-    both = inside.select("seg_id", F.size("tokens").cast("double").alias("n"), F.lit(True).alias("good")).union(pool.select("seg_id", F.size("tokens").cast("double"), F.lit(False)))
-    return select.recall_at(both, "n", "seg_id", "good", [0.1, 0.25, 0.5])
+    train, held = inside.where("seg_id % 2 = 0"), inside.where("seg_id % 2 = 1")
+    both = held.withColumn("good", F.lit(True)).unionByName(pool.withColumn("good", F.lit(False)))
+    scores = select.ced(both, ngram.train(train, 2), ngram.train(select.matched_sample(pool, train.count()), 2))
+    ranked = durable(scores.select("seg_id", F.round("ced", 6).alias("ced")).join(both.select("seg_id", "good"), "seg_id"), "ranked")
+    return select.recall_at(ranked, "ced", "seg_id", "good", [0.1, 0.25, 0.5])
 
 
 @query("perplexity", f"with {POOL}, {_lm_sql('a', 'inn')}, {_EV} select round(exp(-sum(ln({_P}))/count(*)), 4) perplexity, cast(count(*) as bigint) tokens from ev e {_J}")
@@ -184,13 +194,13 @@ def _(spark, d):
 
 
 @query("token_batches", f"""with {fx.SEG}, t as (select seg_id pair_id, len(regexp_extract_all(text, '[\\p{{L}}]+|[^\\s\\p{{L}}]')) tgt_n from seg where lang='en'),
-w as (select *, sum(tgt_n) over (partition by (tgt_n-1)//10, pair_id % 16 order by tgt_n, pair_id rows unbounded preceding) upto from t),
-b as (select (tgt_n-1)//10 bucket, pair_id % 16 shard, (upto-1)//3000 k, sum(tgt_n) tokens from w group by 1,2,3)
-select bucket, cast(sum(tokens) as bigint) tokens from b group by 1""")
+w as (select *, sum(tgt_n) over (partition by (tgt_n-1)//10, pair_id % 16 order by tgt_n, pair_id rows unbounded preceding) upto from t)
+select (tgt_n-1)//10 bucket, pair_id % 16 shard, cast((upto-1)//3000 as bigint) batch, count(*) n, cast(sum(tgt_n) as bigint) tokens, min(tgt_n) shortest, max(tgt_n) longest from w group by 1, 2, 3""")
 def _(spark, d):
-    en = fx.segments(spark, d).where("lang = 'en'").select(F.col("seg_id").alias("pair_id"), F.size(tokenize("text")).alias("tgt_n"))
-    made = mix.token_batches(en)
-    return made.groupBy(F.split("batch_id", "-")[0].cast("bigint").alias("bucket")).agg(F.sum("tgt_n").cast("bigint").alias("tokens"))
+    en = fx.segments(spark, d).where("lang = 'en'").select(F.col("seg_id").alias("pair_id"), F.size(tokenize("text")).cast("bigint").alias("tgt_n"))
+    made = mix.token_batches(en, shard=F.col("pair_id") % 16)
+    part = lambda i: F.split("batch_id", "-")[i].cast("bigint")
+    return made.groupBy(part(0).alias("bucket"), part(1).alias("shard"), part(2).alias("batch")).agg(F.count("*").alias("n"), F.sum("tgt_n").alias("tokens"), F.min("tgt_n").alias("shortest"), F.max("tgt_n").alias("longest"))
 
 
 @query("lr_schedule", "select i*500 step, round(pow(512,-0.5)*least(pow(i*500.0::double,-0.5), i*500.0::double*pow(16000.0::double,-1.5)), 12) rate, round(pow(512,-0.5)*least(pow(i*500.0::double,-0.5), i*500.0::double*pow(4000.0::double,-1.5)), 12) base_rate from range(1,101) t(i)")
@@ -217,13 +227,13 @@ def _(spark, d):
     return monitor.best_checkpoint(fx.checkpoints(spark, d))
 
 
-# Hypotheses: English lines with every token dropped whose md5 starts with 0, and neighbours' order kept.
+# Hypotheses: lines within the published length limit, every token dropped whose md5 starts with 0, and neighbours' order kept.
 _HYP = f"""with {fx.SEG}, r as (select seg_id, lang, regexp_extract_all(lower(text), '[\\p{{L}}]+|[^\\s\\p{{L}}]') ref from seg),
-hr as (select seg_id, lang, ref, list_filter(ref, lambda x: md5(x)[1] <> '0') hyp from r where len(ref) <= 60)"""
+hr as (select seg_id, lang, ref, list_filter(ref, lambda x: md5(x)[1] <> '0') hyp from r where len(ref) <= 100)"""
 
 
 def _hyp(spark, d):
-    s = fx.segments(spark, d).select("seg_id", "lang", tokenize(F.lower("text")).alias("ref")).where(F.size("ref") <= 60)
+    s = fx.segments(spark, d).select("seg_id", "lang", tokenize(F.lower("text")).alias("ref")).where(F.size("ref") <= DEFAULTS.max_tokens)
     return s.withColumn("hyp", F.filter("ref", lambda x: F.substring(F.md5(x.cast("binary")), 1, 1) != "0"))
 
 

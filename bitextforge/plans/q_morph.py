@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 from ..functions.text import tokenize
 from ..operators import backtrans, dgs, langid, lexicon, mdl, metrics, paradigm, recase
+from ..operators.durable import durable
 from . import fixtures as fx
 
 QUERIES, ORACLES = {}, {}
@@ -209,7 +210,7 @@ def _(spark, d):
 
 
 _SHORT = f"""with {fx.SEG}, {fx.TOK}, {fx.VOC}, {fx.sql_bitext('bt', 'es', 'en')},
-sb as (select pair_id, regexp_extract_all(src, '[\\p{{L}}]+|[^\\s\\p{{L}}]') a, regexp_extract_all(lower(tgt), '[\\p{{L}}]+|[^\\s\\p{{L}}]') b from bt), sh as (select * from sb where len(a) <= 30 and len(b) <= 30),
+sb as (select pair_id, regexp_extract_all(src, '[\\p{{L}}]+|[^\\s\\p{{L}}]') a, regexp_extract_all(lower(tgt), '[\\p{{L}}]+|[^\\s\\p{{L}}]') b from bt), sh as (select * from sb where len(a) <= 100 and len(b) <= 100),
 ss as (select pair_id, s, count(*) m from (select pair_id, unnest(list_prepend('<null>', a)) s from sh) group by 1, 2), ts as (select pair_id, t, count(*) k from (select pair_id, unnest(b) t from sh) group by 1, 2),
 x0 as materialized (select ss.pair_id, s, m, t, k from ss join ts on ss.pair_id = ts.pair_id), p0 as materialized (select distinct s, t, 1.0::double p from x0)"""
 for _i in (1, 2):
@@ -218,8 +219,8 @@ p{_i} as materialized (select s, t, p from (select s, t, c / sum(c) over (partit
 
 
 def _lex(spark, d):
-    bt = fx.bitext(spark, d, "es", "en").where((F.size(tokenize("src")) <= 30) & (F.size(tokenize("tgt")) <= 30))
-    return bt, lexicon.ibm1(bt, 2)
+    bt = durable(fx.bitext(spark, d, "es", "en"), "bitext")
+    return bt, lexicon.ibm1(lexicon.within(bt), 2)
 
 
 @query("ibm1_two_rounds", _SHORT + " select s, t, round(p, 6) p from p2")
@@ -228,7 +229,7 @@ def _(spark, d):
 
 
 @query("lexical_backtranslate", _SHORT + """, bs as (select s, t from (select *, row_number() over (partition by s order by -round(p,9), t) r from p2 where s <> '<null>') where r = 1),
-tk2 as (select pair_id, i, a[i] s from sh, unnest(range(1, len(a)+1)) u(i)) select pair_id, string_agg(coalesce(t, tk2.s), ' ' order by i) made from tk2 left join bs using (s) group by 1""")
+tk2 as (select pair_id, i, a[i] s from sb, unnest(range(1, len(a)+1)) u(i)) select pair_id, string_agg(coalesce(t, tk2.s), ' ' order by i) made from tk2 left join bs using (s) group by 1""")
 def _(spark, d):
     bt, lex = _lex(spark, d)
     flat = bt.withColumn("src", F.array_join(tokenize("src"), " ")).where("src <> ''")

@@ -7,13 +7,15 @@ from pyspark.sql import functions as F
 
 from .. import sqlapi
 from ..functions.text import ngrams, tokenize, words
-from ..operators import metrics
+from ..operators import metrics, paradigm
 from ..streaming import jobs
 from . import fixtures as fx
 from .q_models import _bleu_sql, _hyp
 from .q_morph import SUFFIXES, W, _dict
 
 QUERIES, ORACLES = {}, {}
+PROBES = 200  # vectors of one block of a search
+STEMS = 1_000_000  # entries that a table function may hold
 
 
 def query(name, sql=None):
@@ -119,9 +121,9 @@ def _(spark, d):
     return spark.sql("select r_name, o_orderstatus, count(*) n from bf_star group by grouping sets ((r_name), (o_orderstatus), ())")
 
 
-@query("op_pivot_confusion", "select lang, " + ", ".join(f"cast(sum((source='src{i}')::int) as bigint) src{i}" for i in range(4)) + " from documents group by 1")
+@query("op_pivot_confusion", "select lang, " + ", ".join(f"cast(sum((source='src{i}')::int) as bigint) src{i}" for i in range(20)) + " from documents group by 1")
 def _(spark, d):
-    cols = [f"src{i}" for i in range(4)]
+    cols = [f"src{i}" for i in range(20)]
     return fx.read(spark, d, "documents").groupBy("lang").pivot("source", cols).count().fillna(0, cols)
 
 
@@ -183,35 +185,57 @@ def _(spark, d):
     return o.join(x, o["o_orderkey"] == x["l_orderkey"]).groupBy(F.date_trunc("month", "o_orderdate").cast("date").alias("month")).agg(F.sum(F.col("o_totalprice").cast("decimal(18,2)")).cast("double").alias("total"), F.max(F.datediff("l_shipdate", "o_orderdate")).cast("bigint").alias("longest"))
 
 
-@query("op_edit_names", "with p as (select p_partkey k, p_name nm, p_name[1:3] b from part) select x.k a, y.k b, levenshtein(x.nm, y.nm) dist from p x join p y on x.b = y.b and length(x.nm) - length(y.nm) between -2 and 2 and x.k < y.k where levenshtein(x.nm, y.nm) <= 2")
+@query("op_edit_names", "with p as (select p_partkey k, p_name nm from part) select x.k a, y.k b, levenshtein(x.nm, y.nm) dist from p x join p y on length(x.nm) - length(y.nm) between -2 and 2 and x.k < y.k where levenshtein(x.nm, y.nm) <= 2")
 def _(spark, d):
-    p = fx.read(spark, d, "part").select("p_partkey", "p_name", F.substring("p_name", 1, 3).alias("blk"))
-    x = p.select(F.col("p_partkey").alias("a"), F.col("p_name").alias("na"), "blk")
-    y = p.select(F.col("p_partkey").alias("b"), F.col("p_name").alias("nb"), "blk")
-    near = x.join(y, "blk").where("a < b and abs(length(na) - length(nb)) <= 2").withColumn("dist", F.levenshtein("na", "nb", 2))
-    return near.where("dist >= 0").select("a", "b", F.col("dist").cast("bigint").alias("dist"))
-
-
-@query("op_knn_embeddings", """with e as (select vec_id, embedding v, sqrt(list_dot_product(embedding::double[], embedding::double[])) n from embeddings), q as (select * from e order by vec_id limit 20),
+    """Names within two edits: two edits leave one of a name's three pieces as it is, moved by two places at most, so pairs meet on a piece."""
+    p = fx.read(spark, d, "part").select("p_partkey", "p_name")
+    names = p.groupBy("p_name").agg(F.min("p_partkey").alias("one"))  # equal names are compared once
+    cut = F.expr("transform(sequence(0, 2), i -> named_struct('i', i, 'at', cast(floor(length(p_name) * i / 3) as int), 'to', cast(floor(length(p_name) * (i + 1) / 3) as int)))")
+    x = names.select(F.col("p_name").alias("na"), F.length("p_name").alias("la"), F.explode(cut).alias("c")).select("na", "la", F.col("c.i").alias("i"), F.expr("substring(na, c.at + 1, c.to - c.at)").alias("piece"))
+    far = F.expr("flatten(transform(sequence(-2, 2), g -> transform(sequence(0, 2), i -> named_struct('la', length(p_name) + g, 'i', i))))")
+    y = names.select(F.col("p_name").alias("nb"), F.explode(far).alias("w")).where("w.la >= 0").select("nb", F.col("w.la").alias("la"), F.col("w.i").alias("i"), F.expr("cast(floor(w.la * w.i / 3) as int)").alias("at"), F.expr("cast(floor(w.la * (w.i + 1) / 3) as int)").alias("to"))
+    y = y.select("nb", "la", "i", F.explode(F.expr("transform(sequence(-2, 2), s -> if(at + s < 0, null, substring(nb, at + s + 1, to - at)))")).alias("piece")).where("piece is not null").distinct()
+    near = x.join(y, ["la", "i", "piece"]).where("na <= nb").select("na", "nb").distinct().withColumn("dist", F.levenshtein("na", "nb", 2)).where("dist >= 0")
+    a, b = (p.select(F.col("p_partkey").alias(f"k{c}"), F.col("p_name").alias(f"n{c}")) for c in "ab")
+    both = near.join(a, "na").join(b, "nb")
+    pairs = both.where("ka <> kb and (na <> nb or ka < kb)")
+    return pairs.select(F.least("ka", "kb").alias("a"), F.greatest("ka", "kb").alias("b"), F.col("dist").cast("bigint").alias("dist"))
+
+
+@query("op_knn_embeddings", """with e as (select vec_id, embedding v, sqrt(list_dot_product(embedding::double[], embedding::double[])) n from embeddings), q as (select * from e where vec_id % 50 = 0),
 s as (select q.vec_id probe, e.vec_id, round(list_dot_product(q.v::double[], e.v::double[])/(q.n*e.n), 6) sim from q, e where q.vec_id <> e.vec_id)
 select probe, vec_id, sim from (select *, row_number() over (partition by probe order by sim desc, vec_id) r from s) where r <= 5""")
 def _(spark, d):
-    # the probes are a stated set of twenty: they travel as one literal-sized array, the table is scanned once
+    # the probes (every id divisible by 50) travel in blocks of PROBES vectors; each block scans the table once
     e = fx.read(spark, d, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("v"))
     dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
     e = e.withColumn("norm", F.sqrt(dot(F.col("v"), F.col("v"))))
-    probes = e.orderBy("vec_id").limit(20).agg(F.collect_list(F.struct(F.col("vec_id").alias("probe"), F.col("v").alias("pv"), F.col("norm").alias("pn"))).alias("ps"))
-    x = e.withColumn("one", F.lit(1)).join(F.broadcast(probes.withColumn("one", F.lit(1))), "one").select("vec_id", "v", "norm", F.explode("ps").alias("p")).where("vec_id <> p.probe")
-    s = x.select(F.col("p.probe").alias("probe"), "vec_id", F.round(dot(F.col("v"), F.col("p.pv")) / (F.col("norm") * F.col("p.pn")), 6).alias("sim"))
-    best = s.withColumn("r", F.row_number().over(Window.partitionBy("probe").orderBy(F.desc("sim"), "vec_id"))).where("r <= 5")
-    return best.select("probe", "vec_id", "sim")
+    asked = e.where("vec_id % 50 = 0").select(F.col("vec_id").alias("probe"), F.col("v").alias("pv"), F.col("norm").alias("pn"))
+    out, block = None, []
+
+    def against(rows):
+        few = spark.createDataFrame(rows, asked.schema)
+        x = e.join(F.broadcast(few), F.col("vec_id") != F.col("probe"))
+        s = x.select("probe", "vec_id", F.round(dot(F.col("v"), F.col("pv")) / (F.col("norm") * F.col("pn")), 6).alias("sim"))
+        # the planner keeps five a probe in each task before it shuffles (WindowGroupLimit)
+        return s.withColumn("r", F.row_number().over(Window.partitionBy("probe").orderBy(F.desc("sim"), "vec_id"))).where("r <= 5").select("probe", "vec_id", "sim")
+
+    for r in asked.orderBy("probe").toLocalIterator():
+        block.append(r)
+        if len(block) == PROBES:
+            out, block = (against(block) if out is None else out.unionByName(against(block))), []
+    if block or out is None:
+        out = against(block) if out is None else out.unionByName(against(block))
+    return out
 
 
 @query("op_udtf_candidates", W + " select word, stem, array_to_string(morphs,'+') morphs from cand")
 def _(spark, d):
     vocab, stems, _, chains = _dict(spark, d)
     listed: dict = {}
-    for r in stems.limit(1_000_000).toLocalIterator():
+    if stems.limit(STEMS + 1).count() > STEMS:  # a dictionary too large for a task is joined: the same rows
+        return paradigm.candidates(vocab, stems, chains).select("word", "stem", F.array_join("morphs", "+").alias("morphs")).distinct()
+    for r in stems.toLocalIterator():
         listed.setdefault(r.stem, []).append(r.paradigm)
     sqlapi.register_candidates(spark, listed, [(r.root, r.ending, list(r.chain)) for r in chains.collect()])
     vocab.select("word").createOrReplaceTempView("bf_words")

@@ -1,6 +1,9 @@
 """Every query with SQL agrees with it on the smallest tables; plans have the shape they should."""
 
+import datetime
+
 import duckdb
+import pandas as pd
 import pytest
 
 from bitextforge.operators import clean
@@ -21,8 +24,10 @@ def duck():
 
 def rows(df, names):
     def plain(v):
-        if v is None or v != v:
+        if v is None or v is pd.NA or v is pd.NaT or v != v:
             return "null"
+        if isinstance(v, (pd.Timestamp, datetime.date)):
+            return pd.Timestamp(v).isoformat()
         if isinstance(v, bool) or type(v).__name__ == "bool_":
             return str(bool(v))
         return f"{float(v):.4g}" if isinstance(v, float) or hasattr(v, "as_integer_ratio") and not isinstance(v, int) else str(v)
