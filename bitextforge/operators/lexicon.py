@@ -17,21 +17,34 @@ from .select import matched_sample
 NULL = "<null>"
 
 
+def pair_counts(bt: DataFrame, src: str = "src", tgt: str = "tgt", key: str = "pair_id", weight: str | None = None, split=None) -> DataFrame:
+    """(key, s, m, t, k, w): how often each word stands on each side of a pair, a null source word included, and the pair's weight.
+
+    ``split`` makes source words of the column; by default lowercased tokens.
+    """
+    w = F.col(weight).cast("double") if weight else F.lit(1.0)
+    s = bt.select(key, F.explode(F.concat(F.array(F.lit(NULL)), (split or (lambda c: tokenize(F.lower(c))))(src))).alias("s")).groupBy(key, "s").agg(F.count("*").alias("m"))
+    t = bt.select(key, w.alias("w"), F.explode(tokenize(F.lower(tgt))).alias("t")).groupBy(key, "t").agg(F.count("*").alias("k"), F.max("w").alias("w"))
+    return durable(s.join(t, key), "pairs")
+
+
 def ibm1(bt: DataFrame, iters: int = 5, prune: float = 1e-4, src: str = "src", tgt: str = "tgt", key: str = "pair_id") -> DataFrame:
-    """(s, t, p): p(t|s) over lowercased tokens, a null source word included, from a uniform start.
+    """(s, t, p): p(t|s) over lowercased tokens, a null source word included, from a uniform start."""
+    return rounds(pair_counts(bt, src, tgt, key), iters, prune, key)
+
+
+def rounds(both: DataFrame, iters: int, prune: float = 1e-4, key: str = "pair_id", start: DataFrame | None = None, by: tuple[str, ...] = ()) -> DataFrame:
+    """(*by, s, t, p): expectation-maximisation over pair counts, from ``start`` or uniform; a pair counts as often as its weight says.
 
-    Pair counts within a segment pair are formed once; every round is one join and two aggregations.
+    Every round is one join and two aggregations; ``by`` trains one lexicon for each of its values side by side.
     """
-    s = bt.select(key, F.explode(F.concat(F.array(F.lit(NULL)), tokenize(F.lower(src)))).alias("s")).groupBy(key, "s").agg(F.count("*").alias("m"))
-    t = bt.select(key, F.explode(tokenize(F.lower(tgt))).alias("t")).groupBy(key, "t").agg(F.count("*").alias("k"))
-    both = durable(s.join(t, key), "pairs")
-    p = None
+    p = start
     for _ in range(iters):
-        x = both.withColumn("p", F.lit(1.0)) if p is None else both.join(p, ["s", "t"])
-        norm = x.groupBy(key, "t").agg(F.sum(F.col("m") * F.col("p")).alias("z"))
-        gamma = x.join(norm, [key, "t"]).groupBy("s", "t").agg(F.sum(F.col("k") * F.col("m") * F.col("p") / F.col("z")).alias("c"))
-        total = gamma.groupBy("s").agg(F.sum("c").alias("all"))
-        p = durable(gamma.join(total, "s").select("s", "t", (F.col("c") / F.col("all")).alias("p")).where(F.col("p") >= prune), "lexicon")
+        x = both.withColumn("p", F.lit(1.0)) if p is None else both.join(p, [*by, "s", "t"])
+        norm = x.groupBy(*by, key, "t").agg(F.sum(F.col("m") * F.col("p")).alias("z"))
+        gamma = x.join(norm, [*by, key, "t"]).groupBy(*by, "s", "t").agg(F.sum(F.col("w") * F.col("k") * F.col("m") * F.col("p") / F.col("z")).alias("c"))
+        total = gamma.groupBy(*by, "s").agg(F.sum("c").alias("all"))
+        p = durable(gamma.join(total, [*by, "s"]).select(*by, "s", "t", (F.col("c") / F.col("all")).alias("p")).where(F.col("p") >= prune), "lexicon")
     return p
 
 

@@ -6,6 +6,8 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.text import to_segments, tokenize, words
+from ..operators import paradigm
+from ..operators.durable import durable
 
 
 def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -107,6 +109,34 @@ RULES = [
     ("PN", "", "es", ".", None), ("PN", "", "os", ".", None), ("PN", "", "as", ".", None),
 ]
 
+def inflected(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
+    """Bitext whose source words carry planted suffix chains: (bitext, true splits, stems, rules).
+
+    Each letter run takes, by md5 of it and its place, no suffix or a chain of its paradigm; the English side is
+    its cipher followed by one function word a suffix. Types whose md5 starts with c to f are left out of the dictionary,
+    so all routes of the guided method occur, and the truth does not come from the dictionary.
+    """
+    seg = segments(spark, sf_dir)
+    vocab = vocabulary(seg)
+    stems, rules = dictionary(vocab.withColumn("n", F.lit(2)))
+    chains = paradigm.closure(rules).where("root <> 'PN'").select("root", "chain").distinct()
+    listed = chains.groupBy("root").agg(F.array_sort(F.collect_list("chain")).alias("chains"))
+    es = seg.where("lang = 'es'")
+    toks = es.select("seg_id", "doc_id", F.posexplode(tokenize(F.lower("text"))).alias("i", "word"))
+    kinds = toks.select("word").distinct().join(stems.select(F.col("stem").alias("word"), F.col("paradigm").alias("root")), "word").join(F.broadcast(listed), "root").select("word", "chains")
+    mapped = toks.join(kinds, "word", "left").join(cipher_map(vocab, "es", "en"), "word", "left")
+    draw = F.conv(F.substring(F.md5(F.concat_ws("-", "word", F.col("i") % 5).cast("binary")), 1, 6), 16, 10).cast("long")
+    chain = F.when(F.col("chains").isNull() | (draw % 3 == 0), F.array().cast("array<string>")).otherwise(F.get("chains", (F.floor(draw / 3) % F.size("chains")).cast("int")))
+    made = durable(mapped.withColumn("chain", chain).select("seg_id", "doc_id", "i", "word", "chain", F.concat("word", F.array_join("chain", "")).alias("surface"), F.concat_ws(" ", F.coalesce("mapped", "word"), F.transform("chain", lambda s: F.concat(F.lit("to"), s))).alias("target")), "inflected")
+    good = read(spark, sf_dir, "labels").where("quality = 1").select("doc_id").distinct().withColumn("good", F.lit(True))
+    line = lambda c: F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("i", F.col(c).alias("x")))), lambda y: y["x"]), " ")
+    bt = made.groupBy(F.col("seg_id").alias("pair_id"), "doc_id").agg(line("surface").alias("src"), line("target").alias("tgt")).join(good, "doc_id", "left")
+    bt = bt.select("pair_id", F.lit("es").alias("src_lang"), F.lit("en").alias("tgt_lang"), "src", "tgt", F.when(F.col("good"), "in").otherwise("out").alias("domain"))
+    splits = made.where(F.col("word").rlike(r"^\p{L}")).groupBy(F.col("surface").alias("word"), F.concat(F.array("word"), F.col("chain")).alias("morphs")).agg(F.count("*").alias("n"))
+    gold = splits.groupBy("word").agg(F.max_by("morphs", F.struct("n", "morphs")).alias("morphs"))
+    return bt, gold, stems.where(F.substring(F.md5(F.col("stem").cast("binary")), 1, 1) < "c"), rules
+
+
 SEG = r"""seg as (select doc_id*100000+i seg_id, doc_id, i pos, lang, source, l[i] as text from (select doc_id, lang, source, string_split(coalesce(text,''), chr(10)) l from documents), unnest(range(1,len(l)+1)) u(i) where regexp_matches(l[i], '[^\s]'))"""
 TOK = r"""tok as (select seg_id, doc_id, lang, i, t[i] as t from (select seg_id, doc_id, lang, regexp_extract_all(lower(text), '[\p{L}]+|[^\s\p{L}]') t from seg), unnest(range(1, len(t)+1)) u(i))"""
 VOC = r"""voc as (select lang, word, count(*) n from (select lang, unnest(regexp_extract_all(lower(text), '[\p{L}]+')) word from seg) group by 1, 2)"""

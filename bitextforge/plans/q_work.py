@@ -11,8 +11,8 @@ NAMES = ["holdout_sizes", "shallow_funnel", "aggressive_funnel", "segmentation",
 QUERIES = {f"w{i}_{n}": workloads.ALL[f"w{i}"] for i, n in enumerate(NAMES, 1)}
 ORACLES = {
     "w1_holdout_sizes": CLEAN_ORACLES["funnel_by_language"].replace("'kept'", "'processed'"),
-    "w5_word_examples": """select * from (values ('adierazitako','adieraz+itako','adierazi+tako'),('izendatu','izenda+tu','izendatu'),('ebaluaketa','ebaluaket+a','ebaluaketa'),('birgaitzeko','birgaitze+ko','birgaitze+ko'),('estudioa','estudio+a','estudio+a'),('asia','as+ia','asia')) v(word, greedy, guided)""",
-    "w6_sentence_examples": "select * from (values ('estudioa','estudio@@ a','estudio@@ a'),('asia','as@@ ia','asia')) v(word, greedy, guided)",
+    "w5_word_examples": """select * from (values ('adierazitako','adierazitako','adieraz+itako','adierazi+tako'),('izendatu','izendatu','izenda+tu','izendatu'),('ebaluaketa','ebalu+aketa','ebaluaket+a','ebaluaketa'),('birgaitzeko','bir+gaitzeko','birgaitze+ko','birgaitze+ko'),('estudioa','estudi+oa','estudio+a','estudio+a'),('asia','asia','as+ia','asia')) v(word, bpe, greedy, guided)""",
+    "w6_sentence_examples": "select * from (values ('estudioa','estudi@@ oa','estudio@@ a','estudio@@ a'),('asia','asia','as@@ ia','asia')) v(word, bpe, greedy, guided)",
     "w12_further_pairs": "select * from (values ('base','es','en'),('base','es','fr'),('base','es','de'),('base','fr','en'),('base','de','en'),('further','es','en'),('further','es','fr'),('further','es','de'),('further','fr','en'),('further','de','en'),('further','it','en'),('further','es','it')) v(trial, src_lang, tgt_lang)",
 }
 _N = f"with {fx.SEG}, e as (select doc_id in (select doc_id from labels where quality=1) good from seg where lang='en'), c as (select sum((not good)::int) p, sum(good::int) i, (select count(*) from seg where lang='es') l from e)"
@@ -35,6 +35,7 @@ def backtranslation_sizes(spark, d):
     return spark.createDataFrame([(a, n) for (a, _), n in got] + [("published small", 279_737 + 2_000_000), ("published large", 279_737 + 5_000_000)], "step string, n bigint")
 
 
+QUERIES |= {"w2_rule_counts": workloads.w2_rules, "w3_classifier_report": workloads.w3_report}
 QUERIES |= {"sweep_sizes": sweep_sizes, "backtranslation_sizes": backtranslation_sizes}
 ORACLES |= {
     "sweep_sizes": _N + """, g as (select cast(floor(p*0.04) as bigint) a, cast(floor(p*0.1) as bigint) b, l from c)
