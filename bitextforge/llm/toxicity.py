@@ -11,7 +11,7 @@ examples, each without itself.
 
 Null and empty texts, and texts that share no word with an example, score the rate of toxic rows among
 examples that share none with another (of all examples where there are none). Ties go to the example of
-smaller number; without labels every score is 0; other columns are never looked at.
+smaller number (fewer distinct words, then smaller id); without labels every score is 0; other columns are never looked at.
 """
 
 from __future__ import annotations
@@ -37,9 +37,12 @@ def terms(text: bytes) -> list[bytes]:
 
 def _entries(starts: np.ndarray, ts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Positions from ``starts[t]`` to ``starts[t + 1]`` for each t, and the number of positions of each."""
-    many = starts[ts + 1] - starts[ts]
-    ends = np.cumsum(many)
-    return np.arange(ends[-1] if len(ends) else 0) + np.repeat(starts[ts] - ends + many, many), many
+    first = starts[ts]
+    many = starts[ts + 1] - first
+    ends = np.cumsum(many, dtype=np.int32)
+    out = np.repeat(first - ends + many, many)
+    out += np.arange(len(out), dtype=np.int32)
+    return out, many
 
 
 class Neighbours:
@@ -73,10 +76,10 @@ class Neighbours:
         pair = which[order] * max(1, -(-n // block)) + self.docs // block
         at = np.flatnonzero(np.append(True, pair[1:] != pair[:-1])) if len(pair) else np.zeros(0, int)
         self.n_blocks = -(-n // block)
-        self.posts = np.append(at, len(pair))
+        self.posts = np.append(at, len(pair)).astype(np.int32)
         self.block_of = (pair[at] % max(1, self.n_blocks)).astype(np.int32)
         self.most = np.maximum.reduceat(self.weights, at) if len(at) else np.zeros(0)
-        self.starts = np.searchsorted(pair[at] // max(1, self.n_blocks), np.arange(size + 1))
+        self.starts = np.searchsorted(pair[at] // max(1, self.n_blocks), np.arange(size + 1)).astype(np.int32)
         self.void = p / n if n else 0.0
         votes = [self.vote(*v, without=i) for i, v in enumerate(vectors)]
         alone = np.array([not len(v[1]) for v in votes], bool)
@@ -89,7 +92,8 @@ class Neighbours:
         return ts, ws / np.sqrt((ws * ws).sum()) if len(ts) else ws
 
     def vector(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-        tf = Counter(t for w in words if (t := self.vocab.get(w)) is not None)
+        tf = Counter(map(self.vocab.get, words))
+        tf.pop(None, None)
         return self._unit(np.fromiter(tf, np.int64, len(tf)), np.fromiter(tf.values(), float, len(tf)))
 
     def nearest(self, ts: np.ndarray, ws: np.ndarray, without: int = -1) -> tuple[np.ndarray, np.ndarray]:
@@ -176,6 +180,8 @@ def fit(docs: DataFrame, labels: DataFrame, examples: int = EXAMPLES) -> Neighbo
     few = marked.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20)) < int(share * (1 << 20))).groupBy("doc_id").agg(F.max("toxic").alias("toxic")).orderBy(F.xxhash64("doc_id")).limit(2 * examples)
     rows = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(few), "doc_id").orderBy("doc_id", "text").toLocalIterator()
     examples_ = [(r.text.encode(), r.toxic, r.doc_id) for r in rows]
+    # by size: long examples hold small weights, so blocks of one size have tight bounds
+    examples_.sort(key=lambda r: len(set(terms(r[0]))))
     words = sorted({w for t, _, _ in examples_ for w in terms(t)})
     return Neighbours(examples_, document_counts(docs, words), docs.count()) if words else Neighbours(examples_)
 
