@@ -22,10 +22,11 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from xxhash import xxh3_128_digest
 
 from .common import arrow_batch, ddl, fold, fold_of, table, texts
 
-EXAMPLES, NEIGHBOURS, BLOCK, FIRST = 6000, 9, 64, 4
+EXAMPLES, NEIGHBOURS, BLOCK, FIRST, WIDE, KNOWN = 6000, 9, 64, 4, 16, 20_000
 #: What every word's share of the labels' variance (chi-square per example) is raised by.
 FLOOR = 1e-5
 _STRIP = bytes(b if 48 <= b <= 57 or 97 <= b <= 122 or b >= 128 else b + 32 if 65 <= b <= 90 else 32 for b in range(256))
@@ -80,6 +81,14 @@ class Neighbours:
         self.block_of = (pair[at] % max(1, self.n_blocks)).astype(np.int32)
         self.most = np.maximum.reduceat(self.weights, at) if len(at) else np.zeros(0)
         self.starts = np.searchsorted(pair[at] // max(1, self.n_blocks), np.arange(size + 1)).astype(np.int32)
+        # words of more than one example in WIDE are also kept as rows over all examples
+        often = np.flatnonzero(d * WIDE > n)
+        self.wide_row = np.full(size, -1, np.int32)
+        self.wide_row[often] = np.arange(len(often))
+        self.rows = np.zeros((len(often), n))
+        for r, t in enumerate(often.tolist()):
+            part = slice(self.posts[self.starts[t]], self.posts[self.starts[t + 1]])
+            self.rows[r, self.docs[part]] = self.weights[part]
         self.void = p / n if n else 0.0
         votes = [self.vote(*v, without=i) for i, v in enumerate(vectors)]
         alone = np.array([not len(v[1]) for v in votes], bool)
@@ -105,16 +114,28 @@ class Neighbours:
         bound = np.bincount(block, w * self.most[at], self.n_blocks)
         first = np.zeros(self.n_blocks, bool)
         first[np.argsort(-bound, kind="stable")[:FIRST]] = True
-        sums = np.zeros(self.n)
-        best_d, best_s = self._best(sums, at, w, first[block], without)
+        best_d, best_s = self._best(self._added(np.zeros(self.n), at, w, first[block]), without)
         least = best_s[-1] - 1e-12 if len(best_s) >= self.k else 0.0
         rest = ~first & (bound > 0) & (bound >= least)
-        return self._best(sums, at, w, rest[block], without) if rest.any() else (best_d, best_s)
-
-    def _best(self, sums: np.ndarray, at: np.ndarray, w: np.ndarray, chosen: np.ndarray, without: int) -> tuple[np.ndarray, np.ndarray]:
-        """Adds the postings of the chosen words and blocks to ``sums`` and takes the k best."""
+        if not rest.any():
+            return best_d, best_s
+        # Widespread words are added as whole rows: an example outside the chosen blocks gets a part of a sum that is too small as a whole.
+        sums, part = np.zeros(self.n), np.empty(self.n)
+        wide = self.wide_row[ts]
+        for r, x in zip(wide[wide >= 0].tolist(), ws[wide >= 0].tolist()):
+            sums += np.multiply(self.rows[r], x, out=part)
+        return self._best(self._added(sums, at, w, (rest | first)[block] & np.repeat(wide < 0, many)), without)
+
+    def _added(self, sums: np.ndarray, at: np.ndarray, w: np.ndarray, chosen: np.ndarray) -> np.ndarray:
+        """``sums`` with the postings of the chosen words and blocks."""
         post, many = _entries(self.posts, at[chosen])
-        sums += np.bincount(self.docs[post], np.repeat(w[chosen], many) * self.weights[post], self.n)
+        x = np.repeat(w[chosen], many)
+        x *= self.weights[post]
+        sums += np.bincount(self.docs[post], x, self.n)
+        return sums
+
+    def _best(self, sums: np.ndarray, without: int) -> tuple[np.ndarray, np.ndarray]:
+        """The k largest sums above zero, best first."""
         if without >= 0:
             sums[without] = 0.0
         d = np.flatnonzero(sums > 0)
@@ -162,8 +183,9 @@ def document_counts(docs: DataFrame, words: list[bytes]) -> dict[bytes, int]:
         counts = np.zeros(len(number), np.int64)
         for b in batches:
             for t in texts(b):
-                at = [i for w in set(terms(t)) if (i := number.get(w)) is not None]
-                counts[at] += 1
+                at = set(map(number.get, terms(t)))
+                at.discard(None)
+                counts[np.fromiter(at, np.int64, len(at))] += 1
         seen = np.flatnonzero(counts)
         for k in range(0, len(seen), 1 << 15):
             part = seen[k : k + (1 << 15)]
@@ -193,8 +215,18 @@ def scores(docs: DataFrame, model: Neighbours) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches):
+        known: dict[bytes, tuple] = {}  # texts of this task by digest, so that copies are searched once
+
+        def scored(t: bytes) -> tuple:
+            key = xxh3_128_digest(t)
+            if key not in known:
+                if len(known) >= KNOWN:
+                    known.clear()
+                known[key] = shared.value.score(t)
+            return known[key]
+
         for b in batches:
-            got = [shared.value.score(t) for t in texts(b)]
+            got = [scored(t) for t in texts(b)]
             ids = b.column(0)
             yield arrow_batch({"doc_id": ids, "held_out": [fold_of(i) == 0 for i in ids.to_pylist()], "score": [g[0] for g in got], "predicted": [int(g[0] >= 0.5) for g in got], "evidence": [g[1] for g in got]}, SCORES)
 
