@@ -4,8 +4,10 @@ A document is its byte-level ids and then id 0. A longer one than a sequence is
 with the rest first. Each task packs what it reads: at most ``open_bins`` sequences are open; they are
 keyed by free space, and a bitset over free spaces finds the tightest fit in one step; when all are
 open and nothing fits, the fullest closes. Pieces pass through a window of ``window`` pieces that is
-placed longest first, which keeps memory bounded and leaves few gaps. No shuffle is needed, a task's
-sequences depend on its rows alone, and sequence numbers carry the task's number.
+placed longest first, which keeps memory bounded and leaves few gaps. Texts are never shuffled; a task's
+sequences depend on its rows alone, and sequence numbers carry the task's number. The pieces' numbers are
+written once; the pieces of sequences less than ``LOOSE`` full are then placed anew by the same rule, in
+groups of about ``window`` pieces, so that many small tasks cost hardly more sequences than few large ones.
 
 Null and empty texts are the single id 0; repeated rows are packed each; special strings in a text
 become their own id, as the library takes them; other columns are ignored.
@@ -24,12 +26,15 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import arrow_batch, ddl, table, texts
+from .common import arrow_batch, ddl, durable, table, texts
 from .tokencount import byte_symbols
 
 LENGTH, OPEN_BINS, WINDOW = 2048, 4096, 1 << 15
 PIECES = {"doc_id": pa.int64(), "piece": pa.int32(), "start": pa.int64(), "length": pa.int64(), "ids_crc32": pa.int64(), "sequence_id": pa.int64(), "offset": pa.int64()}
 WITH_IDS = PIECES | {"ids": pa.list_(pa.int32())}
+MOVES = {"sequence_id": pa.int64(), "offset": pa.int64(), "into": pa.int64(), "at": pa.int64()}
+#: Sequences filled to at most this share are dissolved once all tasks are through.
+LOOSE = 15 / 16
 #: How the byte-level vocabulary splits text before merging (fixed by the vocabulary).
 SPLIT = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 _loaded: dict[str, tiktoken.Encoding] = {}
@@ -110,9 +115,36 @@ def packed(batches: Iterator[pa.RecordBatch], tokenizer: str, length: int, open_
         yield flush()
 
 
+def repacked(pieces: DataFrame, length: int, open_bins: int, window: int) -> DataFrame:
+    """``pieces`` (a written table) with the pieces of loosely filled sequences placed anew; all others stay.
+
+    New sequences have negative numbers. A single loose sequence stays as it is.
+    """
+    loose = pieces.groupBy("sequence_id").agg(F.sum("length").alias("used"), F.count("*").alias("n")).where(F.col("used") <= LOOSE * length)
+    sequences, n = loose.agg(F.count("*"), F.sum("n")).first()
+    if sequences < 2:
+        return pieces
+    groups = -(-n // window)
+
+    def place(key: tuple, group: pa.Table) -> pa.Table:
+        rows = sorted(zip(group["length"].to_pylist(), group["sequence_id"].to_pylist(), group["offset"].to_pylist()), key=lambda r: (-r[0], r[1], r[2]))
+        bins, moves = Packer(length, open_bins), []
+        for size, sequence, offset in rows:
+            b, at = bins.place(size)
+            moves.append((sequence, offset, -1 - b * groups - key[0].as_py(), at))
+        return pa.Table.from_batches([arrow_batch(dict(zip(MOVES, map(list, zip(*moves)))), MOVES)])
+
+    group = F.pmod(F.xxhash64("sequence_id"), F.lit(groups)).alias("group")
+    dissolved = pieces.select("sequence_id", "offset", "length").join(loose.select("sequence_id"), "sequence_id", "left_semi")
+    moves = durable(dissolved.groupBy(group).applyInArrow(place, ddl(MOVES)), "packing-moves")
+    there = {"sequence_id": F.coalesce("into", "sequence_id").alias("sequence_id"), "offset": F.coalesce("at", "offset").alias("offset")}
+    return pieces.join(moves, ["sequence_id", "offset"], "left").select(*(there.get(c, F.col(c)) for c in pieces.columns))
+
+
 def pack(docs: DataFrame, tokenizer: str, length: int = LENGTH, open_bins: int = OPEN_BINS, window: int = WINDOW, with_ids: bool = False) -> DataFrame:
     """One row per piece; ``with_ids`` adds the ids themselves."""
-    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(lambda it: packed(it, tokenizer, length, open_bins, window, with_ids), ddl(WITH_IDS if with_ids else PIECES))
+    of_task = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(lambda it: packed(it, tokenizer, length, open_bins, window, with_ids), ddl(WITH_IDS if with_ids else PIECES))
+    return repacked(durable(of_task, "packing"), length, open_bins, window)
 
 
 def fill(pieces: DataFrame, length: int = LENGTH) -> DataFrame:

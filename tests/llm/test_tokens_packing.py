@@ -66,6 +66,30 @@ def test_bounded_bins_close_the_fullest():
     assert [p.place(6), p.place(7), p.place(5), p.place(3), p.place(4)] == [(0, 0), (1, 0), (2, 0), (0, 6), (2, 5)]
 
 
+def test_small_tasks_fill_each_others_sequences(spark, corpus):
+    few = corpus[:400]
+    rows = packing.pack(docs(spark, few).repartition(40), P.path("byte_bpe_50k.json")).collect()
+    seqs = defaultdict(list)
+    for r in rows:
+        seqs[r.sequence_id].append(r)
+    for parts in seqs.values():
+        parts.sort(key=lambda r: r.offset)
+        assert [r.offset for r in parts] == [sum(q.length for q in parts[:k]) for k in range(len(parts))]
+        assert sum(r.length for r in parts) <= 2048
+    least = -(-sum(r.length for r in rows) // 2048)
+    assert len(rows) == sum(len(packing.cut(sum(r.length for r in rows if r.doc_id == i))) for i in {r.doc_id for r in rows})
+    assert len(seqs) <= least * 1.04 + 2
+
+
+def test_only_loose_sequences_are_placed_anew(spark):
+    of = lambda rows: spark.createDataFrame(rows, "sequence_id long, length long, offset long")
+    at = lambda df: {(r.sequence_id, r.length, r.offset) for r in df.collect()}
+    full = [(1, 10, 0), (2, 4, 0)]
+    assert at(packing.repacked(of(full), 10, 4, 8)) == set(full)
+    assert at(packing.repacked(of([*full, (3, 2, 0), (3, 3, 2)]), 10, 4, 8)) == {(1, 10, 0), (-1, 4, 0), (-1, 3, 4), (-1, 2, 7)}
+    assert at(packing.repacked(of([]), 10, 4, 8)) == set()
+
+
 def test_empty_table(spark):
     none = docs(spark, [])
     assert packing.pack(none, P.path("byte_bpe_50k.json")).count() == 0
