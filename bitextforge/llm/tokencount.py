@@ -3,7 +3,8 @@
 Each pre-token starts as its byte symbols; the pair of lowest rank (leftmost of equals) is popped
 and joined until none is left, so the count is the symbols at the start minus the joins made and no
 identifier is ever looked up. No merge crosses white space, so counts are kept per white-space
-delimited word in a bounded table of each worker.
+delimited word in a bounded table of each worker. Words beyond ASCII are normalised and split by the
+library's own steps, as letter classes differ between character tables.
 
 Null and empty texts count 0; special strings inside a text are one token each, as the library
 takes them; a text without white space costs n log n in its length; other columns are ignored.
@@ -13,13 +14,13 @@ from __future__ import annotations
 
 import heapq
 import json
-import unicodedata
 from collections.abc import Iterator
 
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from tokenizers import Tokenizer
 
 from .common import arrow_batch, ddl, table, texts
 
@@ -73,15 +74,18 @@ class MergeCounter(dict):
         self.ranks = {tuple(m if isinstance(m, list) else m.split(" ")): k for k, m in enumerate(spec["model"]["merges"])}
         self.end = spec["model"].get("end_of_word_suffix") or ""
         self.pattern = regex.compile(spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"])
-        self.special = regex.compile("|".join(regex.escape(t["content"]) for t in spec["added_tokens"]))
+        self.special = regex.compile("|".join(regex.escape(t["content"]) for t in spec["added_tokens"]) or r"(?!)")
+        library = Tokenizer.from_file(path)
+        self.normalise, self.split = library.normalizer.normalize_str, library.pre_tokenizer.pre_tokenize_str
         self.stand_in, self.room = byte_symbols(), room
 
     def __missing__(self, word: str) -> int:
-        low = unicodedata.normalize("NFC", word)
-        low = low.lower() if low.isascii() else "".join(c.lower() for c in low)
+        if word.isascii():
+            pieces = [[self.stand_in[b] for b in piece.encode()] for piece in self.pattern.findall(word.lower())]
+        else:
+            pieces = [list(piece) for piece, _ in self.split(self.normalise(word))]
         total = 0
-        for piece in self.pattern.findall(low):
-            symbols = [self.stand_in[b] for b in piece.encode()]
+        for symbols in pieces:
             symbols[-1] += self.end
             total += merge_count(symbols, self.ranks)
         if len(self) >= self.room:

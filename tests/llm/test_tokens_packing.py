@@ -1,3 +1,4 @@
+import random
 import zlib
 from collections import defaultdict
 
@@ -24,6 +25,18 @@ def test_counts_equal_the_library(spark, corpus):
     assert all(got[i].n_bytes == len((t or "").encode()) and got[i].over_limit == (want[i] > 2048) for i, t in enumerate(corpus))
 
 
+def test_random_characters_count_as_in_the_library():
+    lib, made, rnd = Tokenizer.from_file(P.path("word_bpe_49k.json")), tokencount.counter(P.path("word_bpe_49k.json")), random.Random(5)
+    odd = "ôՠ \u0558\u180e\u2028\x1c\x85\u0345\u0130ẞǅ"
+    def one():
+        top = rnd.choice([0x250, 0x600, 0x3000, 0x20000, 0x110000])
+        c = chr(rnd.randrange(1, top))
+        return rnd.choice(odd) if rnd.random() < 0.1 else " " if "\ud800" <= c <= "\udfff" else c
+    for _ in range(6000):
+        t = "".join(one() for _ in range(rnd.randrange(1, 30)))
+        assert made.count(t) == len(lib.encode(t, add_special_tokens=False).ids), ascii(t)
+
+
 def test_merges_against_plain_loop():
     ranks = {("a", "a"): 0, ("aa", "b"): 1, ("b", "c"): 2, ("aa", "aa"): 3}
     def plain(s):
