@@ -38,8 +38,8 @@ BLOCK = 2048
 ONE_TASK = 1_000_000
 #: A sample for a sketch holds up to about this many shingles: all of them, or those of smallest hashes at a halved rate.
 FULL = 512
-#: Estimates below these similarities (all shingles folded, or a sample) rule a pair out: six standard deviations under the least similarity.
-FLOORS = (0.70, 0.63)
+#: Estimates from samples below this similarity rule a pair out: six standard deviations under the least similarity.
+FLOOR = 0.63
 _U = np.uint64
 _MULTIPLIERS = np.random.Generator(np.random.PCG64(77)).integers(1, 2**63, SAMPLES, dtype=np.uint64) * _U(2) + _U(1)
 
@@ -91,13 +91,19 @@ def estimate(odd: np.ndarray, sizes: np.ndarray, level: np.ndarray) -> np.ndarra
 
 
 def similarity(bits: np.ndarray, size: np.ndarray, i: int, far: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Estimates of row i against rows ``far`` of two-level sketches, and the floor of each."""
+    """Estimates of row i against rows ``far`` of two-level sketches, and whether each may be similar enough.
+
+    Where all shingles are folded the differing bits are never more than the differing shingles, so their
+    number bounds the similarity from above for certain; only samples need a floor with a margin.
+    """
     own, other = level_of(size[i : i + 1])[0], level_of(size[far])
     level = np.maximum(own, other)
     half = bits.shape[1] // 2
     pick = lambda rows, lv: np.where((level > lv)[:, None], rows[:, half:], rows[:, :half])
     odd = np.bitwise_count(pick(bits[far], other) ^ pick(np.broadcast_to(bits[i], (len(far), bits.shape[1])), own)).sum(axis=1, dtype=np.int64)
-    return estimate(odd, size[far] + size[i], level), np.where(level > 0, FLOORS[1], FLOORS[0])
+    sizes = size[far] + size[i]
+    est = estimate(odd, sizes, level)
+    return est, np.where(level > 0, est >= FLOOR, 100 * (sizes - odd) >= PERCENT * (sizes + odd))
 
 
 def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -223,8 +229,7 @@ def _cross(t):
         far = far[100 * np.minimum(size[far], size[i]) >= PERCENT * np.maximum(size[far], size[i])]
         if not len(far):
             continue
-        est, floor = similarity(bits, size, i, far)
-        ok = est >= floor
+        est, ok = similarity(bits, size, i, far)
         same = bands[far] == bands[i]
         ok &= bands[far, same.argmax(axis=1)] == here  # a pair of several buckets belongs to its first
         a += [int(ids[i])] * int(ok.sum())

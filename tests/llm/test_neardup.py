@@ -70,13 +70,25 @@ def test_odd_sketch_estimates_high_similarity(size):
             cut = int(rng.integers(0, n + 1))  # sizes differ too
             y = np.concatenate([x[n:], rng.integers(1, 2**63, n - cut, dtype=np.uint64)])
             _, s = neardup.signatures([np.sort(x), np.sort(y)])
-            est, floor = neardup.similarity(s.view(np.uint64), np.array([len(x), len(y)]), 0, np.array([1]))
+            est, may = neardup.similarity(s.view(np.uint64), np.array([len(x), len(y)]), 0, np.array([1]))
             true = (size - n) / (size + n - cut)
             errors.append(est[0] - true)
-            assert true < 0.75 or est[0] >= floor[0]
+            assert true < 0.75 or may[0]
         assert abs(np.mean(errors)) < 0.01 and np.max(np.abs(errors)) < (0.06 if size <= 512 else 0.09)
 
 
+def test_whole_sets_just_under_the_bar_are_ruled_out_and_none_on_it():
+    rng = np.random.default_rng(6)
+    for size in (7, 70, 350):
+        for own, expected in ((size // 7, True), (size // 5, False)):  # similarity 6/8, and under 0.67
+            for _ in range(200):
+                x = rng.integers(1, 2**63, size, dtype=np.uint64)
+                y = np.concatenate([x[own:], rng.integers(1, 2**63, own, dtype=np.uint64)])
+                _, s = neardup.signatures([np.sort(x), np.sort(y)])
+                may = neardup.similarity(s.view(np.uint64), np.array([size, size]), 0, np.array([1]))[1][0]
+                assert may if expected else size < 70 or not may
+
+
 def test_components_of_a_path_and_empty(spark):
     path = spark.createDataFrame([(i, i + 1) for i in range(40)] + [(100, 101)], "a long, b long")
     for most in (10**6, 10):
