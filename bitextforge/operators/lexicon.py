@@ -48,21 +48,39 @@ def rounds(both: DataFrame, iters: int, prune: float = 1e-4, key: str = "pair_id
     return p
 
 
-FEATURES = ("len_ratio", "char_ratio", "cover_st", "cover_ts", "mean_st", "mean_ts", "digits", "punct", "same")
+FEATURES = ("len_ratio", "char_ratio", "cover_st", "cover_ts", "mean_st", "mean_ts", "lift_st", "lift_ts", "digits", "punct", "same")
+
+
+def fold(key: str = "pair_id"):
+    """Half of the pairs that a pair belongs to, by its key."""
+    return F.pmod(F.xxhash64(F.col(key)), F.lit(2)).cast("int")
+
+
+def lifted(lex: DataFrame, floor: float = 1e-4) -> DataFrame:
+    """The lexicon with ``lift``: log of p(t|s) over the null word's p(t), 0 at least; frequent targets prove little."""
+    on = [c for c in ("fold", "t") if c in lex.columns]
+    null = lex.where(F.col("s") == NULL).select(*on, F.col("p").alias("_null"))
+    gain = F.log(F.col("p") / F.coalesce("_null", F.lit(floor)))
+    return lex.where(F.col("s") != NULL).join(null, on, "left").withColumn("lift", F.greatest(gain, F.lit(0.0))).drop("_null")
 
 
 def features(bt: DataFrame, lex_st: DataFrame, lex_ts: DataFrame, key: str = "pair_id", least: float = 0.02) -> DataFrame:
-    """Length, coverage and agreement features of each pair; the lexicons are joined to the pairs' distinct words."""
-    x = bt.withColumn("_s", tokenize(F.lower("src"))).withColumn("_t", tokenize(F.lower("tgt")))
+    """Length, coverage and agreement features of each pair; the lexicons are joined to the pairs' distinct words.
+
+    Lexicons with a column ``fold`` hold one for each half of the pairs, learned on the other half.
+    """
+    part = ["fold"] if "fold" in lex_st.columns else []
+    x = bt.withColumn("fold", fold(key)).withColumn("_s", tokenize(F.lower("src"))).withColumn("_t", tokenize(F.lower("tgt")))
     ratio = lambda a, b: F.abs(F.log((a + 1) / (b + 1)))
     agree = lambda f: (lambda a, b: F.when(F.size(F.array_union(a, b)) == 0, 1.0).otherwise(F.size(F.array_intersect(a, b)) / F.size(F.array_union(a, b))))(f("src"), f("tgt"))
     base = x.select(key, "_s", "_t", ratio(F.size("_s"), F.size("_t")).alias("len_ratio"), ratio(F.length("src"), F.length("tgt")).alias("char_ratio"), agree(rules.numbers).alias("digits"), agree(lambda c: F.regexp_extract_all(c, F.lit(r"[^\s\p{L}\p{N}]"), F.lit(0))).alias("punct"), (F.size(F.array_intersect("_s", "_t")) / F.greatest(F.size(F.array_distinct("_s")), F.lit(1))).alias("same"))
 
     def cover(a: str, b: str, lex: DataFrame, tag: str) -> DataFrame:
-        left = x.select(key, F.explode(F.array_distinct(a)).alias("s"))
+        left = x.select(key, *part, F.explode(F.array_distinct(a)).alias("s"))
         right = x.select(key, F.explode(F.array_distinct(b)).alias("t"))
-        hit = left.join(right, key).join(lex, ["s", "t"]).groupBy(key, "s").agg(F.max("p").alias("p"))
-        return left.join(hit, [key, "s"], "left").groupBy(key).agg(F.avg((F.coalesce("p", F.lit(0.0)) >= least).cast("double")).alias(f"cover_{tag}"), F.avg(F.coalesce("p", F.lit(0.0))).alias(f"mean_{tag}"))
+        hit = left.join(right, key).join(lifted(lex), [*part, "s", "t"]).groupBy(key, "s").agg(F.max("p").alias("p"), F.max("lift").alias("lift"))
+        zero = lambda c: F.coalesce(c, F.lit(0.0))
+        return left.join(hit, [key, "s"], "left").groupBy(key).agg(F.avg((zero("p") >= least).cast("double")).alias(f"cover_{tag}"), F.avg(zero("p")).alias(f"mean_{tag}"), F.avg(zero("lift")).alias(f"lift_{tag}"))
 
     out = base.join(cover("_s", "_t", lex_st, "st"), key, "left").join(cover("_t", "_s", lex_ts, "ts"), key, "left")
     return out.select(key, *(F.coalesce(f, F.lit(0.0)).alias(f) for f in FEATURES))
@@ -103,8 +121,12 @@ def within(bt: DataFrame, most: int = DEFAULTS.max_tokens) -> DataFrame:
 
 
 def train(bt: DataFrame, iters: int = 3, sample: int = 20_000) -> Aligner:
-    """Lexicons from all pairs within the length limit; the classifier is fitted on at most ``sample`` of them and their negatives."""
+    """Lexicons from all pairs within the length limit; the classifier is fitted on at most ``sample`` of them and their negatives.
+
+    A pair is judged by lexicons of the other half of the pairs, so that a wrong pair does not vouch for itself.
+    """
+    learn = lambda df: rounds(pair_counts(df).withColumn("fold", 1 - fold()), iters, by=("fold",))
     every = durable(within(bt), "aligned")
     swapped = every.select("pair_id", F.col("tgt").alias("src"), F.col("src").alias("tgt"))
     some = durable(matched_sample(every, sample, "pair_id"), "sample")
-    return Aligner(ibm1(every, iters), ibm1(swapped, iters)).fit(some, shuffle_negatives(some))
+    return Aligner(learn(every), learn(swapped)).fit(some, shuffle_negatives(some))

@@ -60,13 +60,17 @@ def bitext(spark: SparkSession, sf_dir: str, src: str, tgt: str) -> DataFrame:
 
 
 def plant_flaws(bt: DataFrame, side: str) -> DataFrame:
-    """Known flaws by the first hex digit of the id's md5; ``side`` is the ciphered column that flaws may touch."""
+    """Known flaws by the first hex digit of the id's md5; ``side`` is the ciphered column that flaws may touch.
+
+    A shift takes the next pair's side of like length; ``moved`` is false where there is none, so that the pair is still aligned.
+    """
     h = F.substring(F.md5(F.col("pair_id").cast("string").cast("binary")), 1, 1)
     other = "src" if side == "tgt" else "tgt"
     size = F.floor(F.size(tokenize(side)) / 5)
     nxt = F.lead(side).over(Window.partitionBy("src_lang", "tgt_lang", "size", F.col("pair_id") % 64).orderBy("pair_id"))
     mojibake = F.regexp_replace(F.regexp_replace(F.regexp_replace(F.col(side), "é", "Ã©"), "ü", "Ã¼"), "ä", "Ã¤")
     marked = bt.withColumn("size", size).withColumn("flaw", F.when(h == "0", "shift").when(h == "1", "copy").when(h == "2", "tripled").when(h == "3", "encoding").when(h == "4", "double").otherwise("none"))
+    marked = marked.withColumn("moved", (F.col("flaw") == "shift") & F.coalesce(nxt != F.col(side), F.lit(False)))
     put = F.when(F.col("flaw") == "shift", F.coalesce(nxt, F.col(side))).when(F.col("flaw") == "copy", F.col(other)).when(F.col("flaw") == "tripled", F.concat_ws(" ", side, side, side)).when(F.col("flaw") == "encoding", mojibake).otherwise(F.col(side))
     out = marked.withColumn(side, put).drop("size")
     return out.unionByName(out.where("flaw = 'double'").withColumn("pair_id", -F.col("pair_id")))

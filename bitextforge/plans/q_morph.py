@@ -240,7 +240,7 @@ def _(spark, d):
 def _(spark, d):
     bt = fx.plant_flaws(fx.bitext(spark, d, "es", "en"), "tgt")
     model = lexicon.train(bt.where("flaw = 'none'"), iters=2)
-    return model.score(bt).join(bt.select("pair_id", "flaw"), "pair_id").groupBy("flaw").agg(F.count("*").alias("n"), F.round(F.avg("p_aligned"), 4).alias("mean_p"), F.count_if(F.col("p_aligned") >= 0.5).alias("kept"))
+    return model.score(bt).join(bt.select("pair_id", F.when((F.col("flaw") == "shift") & ~F.col("moved"), "none").otherwise(F.col("flaw")).alias("flaw")), "pair_id").groupBy("flaw").agg(F.count("*").alias("n"), F.round(F.avg("p_aligned"), 4).alias("mean_p"), F.count_if(F.col("p_aligned") >= 0.5).alias("kept"))
 
 
 _RC = f"""with {fx.SEG}, rt as (select seg_id, regexp_extract_all(text, '[\\p{{L}}]+|[^\\s\\p{{L}}]') t from seg where lang='en'), rf as (select lower(t[i]) lc, t[i] form from rt, unnest(range(2, len(t)+1)) u(i) where regexp_matches(t[i], '^[\\p{{L}}]'))

@@ -1,3 +1,4 @@
+import math
 import random
 
 import pytest
@@ -105,6 +106,32 @@ def test_lexicon_against_plain_rounds(spark):
     assert set(got) == set(p) and all(abs(got[k] - p[k]) < 1e-9 for k in p)
 
 
+def test_lift_over_the_null_word(spark):
+    lex = spark.createDataFrame([(0, lexicon.NULL, "x", 0.2), (0, "a", "x", 0.8), (0, "a", "y", 0.2), (1, lexicon.NULL, "x", 0.5), (1, "a", "x", 0.1)], "fold int, s string, t string, p double")
+    got = {(r.fold, r.t): round(r.lift, 6) for r in lexicon.lifted(lex).collect()}
+    assert got == {(0, "x"): round(math.log(4), 6), (0, "y"): round(math.log(0.2 / 1e-4), 6), (1, "x"): 0.0}
+
+
+def test_pairs_are_judged_by_the_other_half(spark):
+    words = [(f"s{i % 7} s{i % 5}", f"t{i % 7} t{i % 5}") for i in range(60)]
+    bt = spark.createDataFrame([(i, *w) for i, w in enumerate(words)], "pair_id long, src string, tgt string").cache()
+    made = lexicon.train(bt, iters=2).lex[0].collect()
+    for k in (0, 1):
+        other = lexicon.ibm1(bt.where(lexicon.fold() == 1 - k), 2)
+        want = {(r.s, r.t): round(r.p, 9) for r in other.collect()}
+        assert {(r.s, r.t): round(r.p, 9) for r in made if r.fold == k} == want
+
+
+def test_moved_marks_shifts_that_change_the_pair(spark):
+    from bitextforge.plans import fixtures as fx
+
+    rows = [(i * 64, "fr", "en", f"a b c {'same' if i % 3 else i}", f"w{i}") for i in range(200)]
+    bt = spark.createDataFrame(rows, "pair_id long, src_lang string, tgt_lang string, src string, tgt string")
+    old = {r[0]: r[3] for r in rows}
+    got = fx.plant_flaws(bt, "src").where("flaw = 'shift'").collect()
+    assert got and all(r.moved == (r.src != old[r.pair_id]) for r in got) and {r.moved for r in got} == {True, False}
+
+
 def test_holdout_modes_and_catalogue(spark):
     seg = spark.createDataFrame([(1, "x one two three four five six seven eight nine y"), (1, "other"), (2, "nothing"), (3, "exact")], "doc_id long, text string")
     held = spark.createDataFrame([("one two three four five six seven eight nine",), ("exact",)], "text string")
