@@ -141,3 +141,39 @@ def test_holdout_modes_and_catalogue(spark):
     kept, gone = acquire.drop_by_content(seg, held.limit(0))
     assert kept.count() == 4 and gone.count() == 0
     assert acquire.relevant_pairs([("a", "b"), ("a", "c"), ("c", "d"), ("e", "b")], ("a", "b")) == [("a", "b"), ("a", "c"), ("e", "b")]
+
+
+def test_lexicon_in_blocks_equals_rounds_over_counts(spark, monkeypatch):
+    from bitextforge.operators import em
+
+    words = [f"w{k}" for k in range(30)]
+    rows = [(i, " ".join(words[(i * j + j) % (7 + i % 23)] for j in range(1, 3 + i % 9)), " ".join(words[(i + j * j) % (5 + i % 19)].upper() for j in range(1, 2 + i % 11)), 1.0 + i % 3) for i in range(200)] + [(200, "", "w1 w1", 1.0), (201, "w2", "", 1.0)]
+    bt = spark.createDataFrame(rows, "pair_id long, src string, tgt string, weight double")
+    want = {(r.s, r.t): r.p for r in lexicon.rounds(lexicon.pair_counts(bt, weight="weight"), 3, 1e-3).collect()}
+    for name, n in (("LEAST", 40), ("PIECE", 25), ("BLOCKS", 500)):  # frequent words have several blocks, their pairs dealt over them
+        monkeypatch.setattr(em, name, n)
+    got = {(r.s, r.t): r.p for r in lexicon.learn(bt, 3, 1e-3, weight="weight").collect()}
+    assert got.keys() == want.keys() and all(abs(got[k] - want[k]) < 1e-12 for k in want)
+    half = bt.where("pair_id % 2 = 0")
+    start = spark.createDataFrame([(*k, p) for k, p in want.items()], "s string, t string, p double")
+    want = {(r.s, r.t): r.p for r in lexicon.rounds(lexicon.pair_counts(half), 1, start=start).collect()}
+    got = {(r.s, r.t): r.p for r in lexicon.learn(half, 1, start=start).collect()}
+    assert got.keys() == want.keys() and all(abs(got[k] - want[k]) < 1e-12 for k in want)
+    monkeypatch.setattr(lexicon, "pair_counts", None)  # cells of all pairs are never written
+    assert lexicon.ibm1(bt, 2).count() > 0
+    assert lexicon.ibm1(bt.limit(0), 2).count() == 0
+
+
+def test_translators_learn_their_lexicon_once(spark):
+    from bitextforge.operators import backtrans
+
+    read = spark.sparkContext.accumulator(0)
+
+    def seen(batches):
+        for b in batches:
+            read.add(b.num_rows)
+            yield b
+
+    lex = spark.createDataFrame([("a", "x", 0.75), ("a", "y", 0.25)], "s string, t string, p double").mapInArrow(seen, "s string, t string, p double")
+    assert backtrans.Lexical(lex).table == {"a": "x"} and read.value == 2
+    assert backtrans.Ensemble(lex, lex).table == {"a": "x"} and read.value == 6
