@@ -44,3 +44,11 @@ def test_query_equals_sql(spark, duck, name):
 def test_dedup_shuffles_digests_only(spark):
     plan = clean.dedup(fx.segments(spark, SF), ("lang", "text"), "seg_id")._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in plan and "md5" in plan
+
+
+def test_edit_names_gives_one_row_a_part(spark, tmp_path):
+    names = ["cold bolt"] * 40 + ["cold bolts"] * 30 + ["cold volt"] + ["red ring"] * 5
+    spark.createDataFrame([(k, n) for k, n in enumerate(names)], "p_partkey long, p_name string").write.parquet(f"{tmp_path}/part.parquet")
+    got = sorted(tuple(r) for r in registry.QUERIES["op_edit_names"](spark, str(tmp_path)).select("k", "class_id", "n_links", "near").collect())
+    assert len(got) == len(names)
+    assert got[0] == (0, 0, 70, "0,40,70") and got[40] == (40, 40, 70, "0,40,70") and got[70] == (70, 70, 70, "0,40,70") and got[71] == (71, 71, 4, "71")
