@@ -177,3 +177,32 @@ def test_translators_learn_their_lexicon_once(spark):
     lex = spark.createDataFrame([("a", "x", 0.75), ("a", "y", 0.25)], "s string, t string, p double").mapInArrow(seen, "s string, t string, p double")
     assert backtrans.Lexical(lex).table == {"a": "x"} and read.value == 2
     assert backtrans.Ensemble(lex, lex).table == {"a": "x"} and read.value == 6
+
+
+def test_detector_reads_its_training_texts_once(spark):
+    from pyspark.sql import functions as F
+
+    from bitextforge.operators import langid
+
+    read = spark.sparkContext.accumulator(0)
+
+    def seen(batches):
+        for b in batches:
+            read.add(b.num_rows)
+            yield b
+
+    texts = [("en", "The  cat\tsat"), ("en", "İstanbul ß"), ("es", "el gato"), ("es", ""), ("es", None)]
+    seg = spark.createDataFrame(texts, "lang string, text string")
+    want = seg.select("lang", F.explode(langid._char_grams((1, 2, 3))).alias("gram")).groupBy("gram", "lang").count().collect()
+    got = langid.train(seg, (1, 2, 3)).collect()
+    assert {(r.gram, r.lang, r.n) for r in got} == {tuple(r) for r in want} and len(got) == len(want)
+    det = langid.Detector(langid.train(seg.mapInArrow(seen, seg.schema), (1, 2, 3)), (1, 2, 3))
+    assert read.value == len(texts)
+    table = {(r.gram, r.lang): r.n for r in got}
+    text = "el cat"
+    total = {x: sum(n for (g, y), n in table.items() if y == x) for x in det.langs}
+    types = len({g for g, _ in table})
+    score = {x: sum(math.log(table.get((g, x), 0) + 1) - math.log(total[x] + types) for g in langid.grams(text, (1, 2, 3))) for x in det.langs}
+    best, other = sorted(score, key=lambda x: -score[x])
+    assert det.many([text, text])[1][0] == best and abs(det.one(text)[2] - (score[best] - score[other])) < 1e-9
+    assert det.one("") == det.one(None) == (None, 0.0, 0.0, False)
