@@ -52,3 +52,26 @@ def test_edit_names_gives_one_row_a_part(spark, tmp_path):
     got = sorted(tuple(r) for r in registry.QUERIES["op_edit_names"](spark, str(tmp_path)).select("k", "class_id", "n_links", "near").collect())
     assert len(got) == len(names)
     assert got[0] == (0, 0, 70, "0,40,70") and got[40] == (40, 40, 70, "0,40,70") and got[70] == (70, 70, 70, "0,40,70") and got[71] == (71, 71, 4, "71")
+
+
+@pytest.mark.parametrize("name", ["lr_schedule", "published_deltas", "w12_further_pairs", "w5_word_examples", "w6_sentence_examples"])
+def test_query_needs_its_table(spark, name):
+    with pytest.raises(Exception, match="(?i)path"):
+        registry.QUERIES[name](spark, "/nowhere").collect()
+
+
+def test_rules_without_a_form_in_the_texts_are_left_out(spark):
+    from bitextforge.operators import paradigm
+
+    rules = spark.createDataFrame([("A", "", "ado", ".", "N"), ("A", "", "ar", ".", None), ("N", "", "es", ".", None), ("N", "", "os", ".", None)], paradigm.RULES)
+    stems = spark.createDataFrame([("cant", "A")], paradigm.STEMS)
+    vocab = spark.createDataFrame([("cant",), ("cantado",), ("bar",), ("cantados",)], "word string")
+    got = paradigm.attested(rules, stems, vocab).select("paradigm", "suffix").collect()
+    assert {tuple(r) for r in got} == {("A", "ado"), ("N", "os")}
+
+
+def test_published_examples(spark):
+    from bitextforge.plans import workloads
+
+    want = {("adierazitako", "adierazitako", "adieraz+itako", "adierazi+tako"), ("izendatu", "izendatu", "izenda+tu", "izendatu"), ("ebaluaketa", "ebalu+aketa", "ebaluaket+a", "ebaluaketa"), ("birgaitzeko", "bir+gaitzeko", "birgaitze+ko", "birgaitze+ko"), ("estudioa", "estudi+oa", "estudio+a", "estudio+a"), ("asia", "asia", "as+ia", "asia")}
+    assert {tuple(r) for r in workloads.example_splits(spark).select("word", "bpe", "greedy", "guided").collect()} == want
