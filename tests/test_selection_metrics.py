@@ -206,3 +206,21 @@ def test_detector_reads_its_training_texts_once(spark):
     best, other = sorted(score, key=lambda x: -score[x])
     assert det.many([text, text])[1][0] == best and abs(det.one(text)[2] - (score[best] - score[other])) < 1e-9
     assert det.one("") == det.one(None) == (None, 0.0, 0.0, False)
+
+
+def test_difference_joins_models_to_distinct_events_only(spark, monkeypatch):
+    asked = []
+    plain = ngram.probabilities
+
+    def seen(rows, lm, name="p"):
+        asked.append(rows)
+        return plain(rows, lm, name)
+
+    lines = [(k, ["a", "b", "a", "b"] if k % 2 else ["a", "c"]) for k in range(40)]
+    pool = spark.createDataFrame(lines, "seg_id long, tokens array<string>")
+    a, b = ngram.train(pool.where("seg_id % 2 = 0"), 2), ngram.train(pool, 2)
+    want = {r.seg_id: r.o - r.i for r in ngram.cross_entropy(pool, a, name="i").join(ngram.cross_entropy(pool, b, name="o"), "seg_id").collect()}
+    monkeypatch.setattr(ngram, "probabilities", seen)
+    got = {r.seg_id: r.ced for r in select.ced(pool, a, b).collect()}
+    assert asked[0].count() == 6  # not one an event and line
+    assert got.keys() == want.keys() and all(abs(got[k] + want[k]) < 1e-9 for k in want)
