@@ -224,3 +224,10 @@ def test_difference_joins_models_to_distinct_events_only(spark, monkeypatch):
     got = {r.seg_id: r.ced for r in select.ced(pool, a, b).collect()}
     assert asked[0].count() == 6  # not one an event and line
     assert got.keys() == want.keys() and all(abs(got[k] + want[k]) < 1e-9 for k in want)
+
+
+def test_classifier_learns_its_lexicons_without_pair_counts(spark, monkeypatch):
+    rows = [(k, f"a{k % 7} b{k % 5} c{k % 3}", f"x{k % 7} y{k % 5} z{k % 3}") for k in range(60)]
+    bt = spark.createDataFrame(rows, "pair_id long, src string, tgt string")
+    monkeypatch.setattr(lexicon, "pair_counts", None)
+    assert {r.fold for r in lexicon.train(bt, iters=1).lex[0].select("fold").distinct().collect()} == {0, 1}
