@@ -102,6 +102,53 @@ def test_neighbours_are_exact_and_scores_separate(spark):
     assert m.score(b"you are NASTY and vile")[0] > 0.5 > m.score(b"w1 w2 w3")[0]
 
 
+def test_texts_searched_together_are_exact_and_skip_blocks(spark, monkeypatch):
+    """Groups of any size give what a full scan of each text gives, ties included, and read only the blocks they need."""
+    rng = np.random.default_rng(5)
+    rows = []
+    for i in range(700):
+        w = list(rng.choice([f"often{j}" for j in range(40)], 12)) + list(rng.choice([f"seldom{j}" for j in range(900)], 6))
+        rows.append((" ".join(w + [f"topic{i // 16}"] * 4 + ["vile"] * (i % 9 == 0)).encode(), int(i % 9 == 0), i))
+    rows[5] = rows[4][:1] + rows[5][1:]
+    m = toxicity.Neighbours(rows, block=16)
+    asked = [t for t, _, _ in rows[::3]] + [b"", b"unknown only", b"VILE", b"topic3 topic3", b"often1", b"seldom1 often2 " * 500]
+    dense = np.zeros((700, len(m.vocab)))
+    for d, (t, _, _) in enumerate(rows):
+        ts, ws = m.vector(toxicity.terms(t))
+        dense[d, ts] = ws
+    want = []
+    for t in asked:
+        ts, ws = m.vector(toxicity.terms(t))
+        sims = np.round(dense[:, ts] @ ws, 12)
+        top = [d for d in np.lexsort((np.arange(700), -sims))[: m.k].tolist() if sims[d] > 0]
+        want.append((top, sims[top]))
+    posts, entries = [], toxicity._entries
+
+    def counted(starts, ts):
+        out = entries(starts, ts)
+        if starts is m.posts:
+            posts.append(len(out[0]))
+        return out
+
+    monkeypatch.setattr(toxicity, "_entries", counted)
+    first = None
+    for group, size, reads in ((128, 1 << 22, 1 << 18), (1, 1 << 22, 1 << 18), (7, 1 << 22, 50), (128, 40, 1)):
+        for name, value in (("GROUP", group), ("GROUP_BYTES", size), ("READS", reads)):
+            monkeypatch.setattr(toxicity, name, value)
+        got = m.scores(asked)
+        first = first or got
+        assert len(got) == len(asked)
+        for (score, ids, sims), (top, cosines), (same, _, _) in zip(got, want, first):
+            assert ids == top and np.allclose(sims, cosines, atol=1e-11) and abs(score - same) < 1e-9
+    near = m.vector(toxicity.terms(rows[40][0]))
+    posts.clear()
+    m.nearest(*near)
+    narrow = near[0][near[0] >= m.wide]
+    assert 0 < sum(posts) < int((dense[:, narrow] > 0).sum()) and m.wide >= 40
+    assert got[-6][1:] == ([], []) == got[-5][1:] and got[-6][0] == got[-5][0] == m.void
+    assert m.scores([]) == [] and 40 not in m.nearest(*near, without=40)[0]
+
+
 def test_every_word_of_the_examples_is_searched(spark):
     rng = np.random.default_rng(3)
     rows = []
