@@ -231,3 +231,23 @@ def test_classifier_learns_its_lexicons_without_pair_counts(spark, monkeypatch):
     bt = spark.createDataFrame(rows, "pair_id long, src string, tgt string")
     monkeypatch.setattr(lexicon, "pair_counts", None)
     assert {r.fold for r in lexicon.train(bt, iters=1).lex[0].select("fold").distinct().collect()} == {0, 1}
+
+
+class Seen(Exception):
+    pass
+
+
+@pytest.mark.parametrize("name", ["w7"])
+def test_grids_train_on_pairs_of_any_length(spark, monkeypatch, name):
+    from bitextforge.functions.text import tokenize
+    from bitextforge.plans import workloads
+
+    def seen(pairs, configs, rounds):
+        raise Seen({r.low: (r.n, r.most) for r in pairs.where(F.col("way") == "real" if "way" in pairs.columns else F.lit(True)).groupBy("low").agg(F.count("*").alias("n"), F.max(F.size(tokenize("tgt"))).alias("most")).collect()})
+
+    monkeypatch.setattr(workloads, "trained", seen)
+    with pytest.raises(Seen) as got:
+        workloads.ALL[name](spark, SF)
+    low = got.value.args[0][True]
+    g = workloads.Grid(spark, SF)
+    assert low[0] == g.n_lr and low[1] == g.lr.agg(F.max(F.size(tokenize("tgt")))).first()[0] > 100
