@@ -237,7 +237,7 @@ class Seen(Exception):
     pass
 
 
-@pytest.mark.parametrize("name", ["w7", "w8"])
+@pytest.mark.parametrize("name", ["w7", "w8", "w9"])
 def test_grids_train_on_pairs_of_any_length(spark, monkeypatch, name):
     from bitextforge.functions.text import tokenize
     from bitextforge.plans import workloads
