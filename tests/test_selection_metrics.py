@@ -251,3 +251,16 @@ def test_grids_train_on_pairs_of_any_length(spark, monkeypatch, name):
     low = got.value.args[0][True]
     g = workloads.Grid(spark, SF)
     assert low[0] == g.n_lr and low[1] == g.lr.agg(F.max(F.size(tokenize("tgt")))).first()[0] > 100
+
+
+def test_bleu_by_key_shuffles_keys_and_pools_rows_of_one_key(spark, monkeypatch):
+    rnd = random.Random(3)
+    made = lambda: [rnd.choice("abc") for _ in range(rnd.randrange(0, 9))]
+    rows = [(k % 3 if k % 7 else None, k if k < 40 else k - 9, made(), made()) for k in range(60)]
+    df = spark.createDataFrame(rows, "lang int, k long, hyp array<string>, ref array<string>")
+    some = spark.createDataFrame([(g, j, h, r) for j, (g, _, h, r) in enumerate(rows)], df.schema)
+    want = [sorted(map(str, metrics.bleu(x, "hyp", "ref", "k", ["lang"]).where("lang is not null").collect())) for x in (df, some)]
+    monkeypatch.setattr(metrics, "ngrams", None)  # no n-gram becomes a row
+    for most in (100, 0):
+        got = [sorted(map(str, metrics.bleu_by_key(x, "hyp", "ref", "k", ["lang"], most).where("lang is not null").collect())) for x in (df, some)]
+        assert got == want and len(got[0]) == 3
