@@ -264,3 +264,37 @@ def test_bleu_by_key_shuffles_keys_and_pools_rows_of_one_key(spark, monkeypatch)
     for most in (100, 0):
         got = [sorted(map(str, metrics.bleu_by_key(x, "hyp", "ref", "k", ["lang"], most).where("lang is not null").collect())) for x in (df, some)]
         assert got == want and len(got[0]) == 3
+
+
+def test_features_in_blocks_equal_joined_ones(spark, monkeypatch):
+    from pyspark.sql.classic.dataframe import DataFrame
+
+    from bitextforge.operators import em
+
+    rnd = random.Random(5)
+    side = lambda c: " ".join(c + str(rnd.randrange(12)) for _ in range(rnd.randrange(0, 9)))
+    bt = spark.createDataFrame([(k, side("s"), side("t")) for k in range(120)], "pair_id long, src string, tgt string")
+    lex = lexicon.train(bt, iters=2).lex
+    one = [x.where("fold = 0").drop("fold") for x in lex]
+    blocks = em.cover
+    got = {}
+    for made in ("joined", "blocks"):
+        monkeypatch.setattr(em, "cover", (lambda *a: None) if made == "joined" else blocks)
+        if made == "blocks":  # several pieces and blocks, frequent words in several
+            for name, n in (("LEAST", 40), ("PIECE", 25), ("BLOCKS", 500)):
+                monkeypatch.setattr(em, name, n)
+            monkeypatch.setattr(DataFrame, "join", kept(DataFrame.join))
+        got[made] = [{r.pair_id: [r[f] for f in lexicon.FEATURES] for r in lexicon.features(bt, *x).collect()} for x in (lex, one)]
+    for a, b in zip(got["joined"], got["blocks"]):
+        assert a.keys() == b.keys() and len(a) == 120 and all(abs(x - y) < 1e-9 for k in a for x, y in zip(a[k], b[k]))
+        assert any(sum(v[2:8]) > 0 for v in a.values())
+
+
+def kept(join):
+    """``join``, which no list of word pairs may meet."""
+
+    def run(self, other, on=None, how=None):
+        assert not ("t" in self.columns and "_row" in self.columns), "word pairs are joined"
+        return join(self, other, on, how)
+
+    return run
