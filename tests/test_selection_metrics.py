@@ -298,3 +298,16 @@ def kept(join):
         return join(self, other, on, how)
 
     return run
+
+
+def test_lines_are_ciphered_without_a_shuffle_of_tokens(spark, monkeypatch):
+    from bitextforge.plans import fixtures as fx
+
+    seg = spark.createDataFrame([(1, "es", "La casa, la 2ª"), (2, "es", "a  b\tnada"), (3, "es", "ñ — ñ")], "seg_id long, lang string, text string")
+    mapping = spark.createDataFrame([("la", "the"), ("casa", "house"), ("ñ", "x")], "word string, mapped string")
+    both = seg.unionByName(seg.where("seg_id = 1"))
+    joined, twice = (sorted(tuple(r) for r in x.join(fx.cipher(x, mapping), "seg_id").select("seg_id", "lang", "text", "ciphered").collect()) for x in (seg, both))
+    assert sorted(tuple(r) for r in fx.ciphered(both, mapping).select("seg_id", "lang", "text", "ciphered").collect()) == twice
+    assert sorted(tuple(r) for r in fx.ciphered(seg, mapping, 1).select("seg_id", "lang", "text", "ciphered").collect()) == joined
+    monkeypatch.setattr(fx, "cipher", None)
+    assert sorted(tuple(r) for r in fx.ciphered(seg, mapping).collect()) == joined and joined[0][3] == "the house , the 2 ª"
