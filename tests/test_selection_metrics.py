@@ -311,3 +311,28 @@ def test_lines_are_ciphered_without_a_shuffle_of_tokens(spark, monkeypatch):
     assert sorted(tuple(r) for r in fx.ciphered(seg, mapping, 1).select("seg_id", "lang", "text", "ciphered").collect()) == joined
     monkeypatch.setattr(fx, "cipher", None)
     assert sorted(tuple(r) for r in fx.ciphered(seg, mapping).collect()) == joined and joined[0][3] == "the house , the 2 ª"
+
+
+def test_edit_distance_is_for_pairs_that_break_no_other_rule(spark):
+    from bitextforge.operators import clean
+
+    rows = [(0, "uno dos tres", "one two three"), (1, "uno dos tres", "uno dos tres"), (2, "1 2 3", "one two three"), (3, "uno dos tres", None), (4, "a b c " * 40, "c b a " * 40)]
+    bt = spark.createDataFrame(rows, "pair_id long, src string, tgt string")
+    named = clean.aggressive_rules()
+    want = clean.flag(bt, named).where(F.size("fired") == 0).drop("fired")
+    made = clean.unflagged(bt, named)
+    assert sorted(map(tuple, made.collect())) == sorted(map(tuple, want.collect())) == [rows[0]]
+    plan = clean.aggressive(bt)._jdf.queryExecution().executedPlan().toString()
+    line = next(x for x in plan.splitlines() if "levenshtein" in x)
+    assert line.rindex("regexp_extract_all") < line.index("levenshtein")
+
+
+def test_classifier_removes_what_its_lexicons_were_learned_from(spark, monkeypatch):
+    from pathlib import Path
+
+    rows = [(k, f"a{k % 7} b{k % 5} c{k % 3}", f"x{k % 7} y{k % 5} z{k % 3}") for k in range(60)]
+    bt = spark.createDataFrame(rows, "pair_id long, src string, tgt string")
+    gone, plain = [], lexicon.discard
+    monkeypatch.setattr(lexicon, "discard", lambda df: (gone.extend(df.inputFiles()), plain(df)))
+    lexicon.train(bt, iters=2)
+    assert any("bitextforge-tokens" in x for x in gone) and not any(Path(x.removeprefix("file:")).exists() for x in gone)
